@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from latticework.llm import quality, simhash, sos_packing, substring_dedup, token_packing
+from latticework.llm import pii, quality, simhash, sos_packing, substring_dedup, token_packing
 from latticework.llm.common import load
 
 
@@ -26,6 +26,10 @@ def op5_quality_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.digest(quality.assess(load(spark, sf_dir, "documents")))
 
 
+def op6_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.report(load(spark, sf_dir, "documents"))
+
+
 def op8_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sos_packing.pack(load(spark, sf_dir, "documents"))
 
@@ -36,6 +40,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_token_packing": op2_token_packing,
         "op4_simhash_near_dedup": op4_simhash_near_dedup,
         "op5_quality_divergence": op5_quality_divergence,
+        "op6_pii_pseudonyms": op6_pii_pseudonyms,
         "op8_sum_of_squares_packing": op8_sum_of_squares_packing,
     }
 
