@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from latticework.llm import pii, quality, simhash, sos_packing, substring_dedup, token_packing
+from latticework.llm import decontaminate, pii, quality, simhash, sos_packing, substring_dedup, token_packing
 from latticework.llm.common import load
 
 
@@ -18,6 +18,10 @@ def op2_token_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_packing.pack_rows(load(spark, sf_dir, "documents"))
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.digest(decontaminate.matches(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark")))
+
+
 def op4_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.digest(simhash.near_duplicates(load(spark, sf_dir, "documents")))
 
@@ -38,6 +42,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
         "op2_token_packing": op2_token_packing,
+        "op3_decontamination": op3_decontamination,
         "op4_simhash_near_dedup": op4_simhash_near_dedup,
         "op5_quality_divergence": op5_quality_divergence,
         "op6_pii_pseudonyms": op6_pii_pseudonyms,
