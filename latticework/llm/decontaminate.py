@@ -130,20 +130,26 @@ def find(chars: np.ndarray, doc_of: np.ndarray, starts: np.ndarray, index: Index
     width = index.edits[item] + 1
     diagonal = at - starts[doc[use]] - place
     base = (diagonal + index.length[item]) // width  # not negative
-    pair, base, place = np.r_[pair, pair], np.r_[base, base + 1], np.r_[place, place]  # band b covers strips b - 1 and b
+    # band b covers strips b - 1 and b
+    pair, base, place, diagonal = np.r_[pair, pair], np.r_[base, base + 1], np.r_[place, place], np.r_[diagonal, diagonal]
     order = np.lexsort((place, base, pair))
-    p, b, j = pair[order], base[order], place[order]
+    p, b, j, diagonal = pair[order], base[order], place[order], diagonal[order]
     new_band = np.r_[True, (p[1:] != p[:-1]) | (b[1:] != b[:-1])]
     distinct = np.r_[True, j[1:] != j[:-1]] | new_band
     band_no = np.cumsum(new_band) - 1
     heads = np.flatnonzero(new_band)
     reached = np.bincount(band_no[distinct], minlength=len(heads)) >= index.need[p[heads] % len(index.ids)]
     found: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
-    for h in heads[reached].tolist():
+    ends = np.r_[heads[1:], len(p)]
+    for h, z in zip(heads[reached].tolist(), ends[reached].tolist(), strict=True):
         d, it = divmod(int(p[h]), len(index.ids))
         w, m = int(index.edits[it]) + 1, int(index.length[it])
         text = chars[starts[d] : starts[d + 1] - 1]
         low = (int(b[h]) - 1) * w - m
+        main = int(np.bincount(diagonal[h:z] - low).argmax()) + low
+        if main >= 0 and np.array_equal(text[main : main + m], index.chars[it]):  # no edit at all
+            found.setdefault((d, it), []).append((0, main, main + m))
+            continue
         got = align(index.chars[it], text, int(index.edits[it]), low - w + 1, 4 * w)
         if got:
             edits, finish = got
@@ -204,7 +210,7 @@ def blocks(benchmark: DataFrame, most: int = BLOCK_CHARS) -> Iterator[list[tuple
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> DataFrame:
-    """Every benchmark item found in every document: characters [begin, finish) of the normalised text, and the edits."""
+    """Every benchmark item found in every document: where it ends in the normalised text, its length before, and the edits."""
     rows = docs.select(F.col("doc_id").cast("long"), F.xxhash64("doc_id", "text").alias("row_key"), F.col("text").cast("binary"))
     out = None
     for block in blocks(benchmark):
