@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from latticework.llm import decontaminate, pii, quality, simhash, sos_packing, substring_dedup, token_packing
+from latticework.llm import decontaminate, pii, quality, simhash, sos_packing, substring_dedup, token_packing, toxicity
 from latticework.llm.common import load
 
 
@@ -34,6 +34,10 @@ def op6_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.report(load(spark, sf_dir, "documents"))
 
 
+def op7_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 def op8_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sos_packing.pack(load(spark, sf_dir, "documents"))
 
@@ -46,6 +50,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_simhash_near_dedup": op4_simhash_near_dedup,
         "op5_quality_divergence": op5_quality_divergence,
         "op6_pii_pseudonyms": op6_pii_pseudonyms,
+        "op7_toxic_segments": op7_toxic_segments,
         "op8_sum_of_squares_packing": op8_sum_of_squares_packing,
     }
 
