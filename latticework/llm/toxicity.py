@@ -1,13 +1,14 @@
 """Toxicity by maximum-scoring segments over token log-odds.
 
-Training compares toxic with clean rows: each token gets the log-odds of its rates
-under an informative Dirichlet prior (the pooled rates), and tokens of a significant
-positive log-odds enter the lexicon. Tokens are counted by distinct contexts, so a
-text that was copied many times counts once. Every other token scores a small
-negative constant. One linear pass over a text finds all maximal-scoring segments;
-the chance that a clean text of that length has a segment as good follows the
-extreme-value law with the lambda that solves sum p(w) exp(lambda s(w)) = 1. The
-log of that expectation, calibrated on the training rows, is the score.
+Training compares toxic with clean rows. The units are words and their beginnings of
+three to six letters (``vequ*``), as insults inflect; a unit's weight is a lower
+confidence bound of the log-odds of its document rates under an informative Dirichlet
+prior (the pooled rates), and units of a clearly positive weight enter the lexicon. Near copies count once: of rows
+with the same least window hash one teaches. A token scores as its best unit, any other
+token a small negative constant. One linear pass over a text finds all maximal-scoring
+segments; the chance that a clean text of that length has a segment as good
+follows the extreme-value law with the lambda that solves sum p(w) exp(lambda s(w)) = 1.
+The log of that expectation, calibrated on the training rows, is the score.
 
 The classifier is fitted on at most ``SAMPLE`` labelled rows, the ones smallest by hash
 of ``doc_id``; scoring covers every document's whole text.
@@ -23,6 +24,7 @@ from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -31,12 +33,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from latticework.llm.common import staged, window_hashes, word_hashes
+
 SAMPLE = 12_000
 FOLD, HELD_OUT = 4, 2
-#: Lexicon: least z-score, least distinct toxic contexts, most tokens.
-LEAST_Z, LEAST_CONTEXTS, MOST_TOKENS = 3.0, 3, 50_000
-#: Prior tokens over the whole vocabulary, and the score of a token outside the lexicon.
-PRIOR, NEUTRAL = 10_000.0, -0.5
+#: Lexicon: a unit's weight is the lower confidence bound (so many deviations below its log-odds), at least this.
+DEVIATIONS, LEAST_WEIGHT = 1.0, 1.0
+#: Least toxic rows of a unit, most units; letters of a word's beginnings.
+LEAST_ROWS, MOST_UNITS, BEGINNINGS = 3, 50_000, (3, 4, 5, 6)
+#: Prior rows, and the score of a token outside the lexicon.
+PRIOR, NEUTRAL = 20.0, -0.1
 KARLIN_K = 0.1
 LEAST_SCORE = 0.3
 SIGNIFICANT = 0.01
@@ -47,6 +53,7 @@ _token = re.compile(r"[^\W\d_]+").findall
 @dataclass
 class Model:
     weights: dict[str, float] = field(default_factory=dict)
+    heads: set[str] = field(default_factory=set)  # first letters of all units, up to three
     rate: float = 1.0  # lambda of the extreme-value law
     intercept: float = -30.0
     slope: float = 0.0
@@ -92,9 +99,15 @@ def tokens(text: str) -> list[str]:
     return _token(text.lower())
 
 
+def units(token: str) -> list[str]:
+    return [token, *(token[:k] + "*" for k in BEGINNINGS if len(token) >= k)]
+
+
 def passages(text: str, model: Model) -> tuple[int, list[tuple[int, int, float]]]:
-    own, weights = tokens(text), model.weights
-    return len(own), segments([(i, weights[t]) for i, t in enumerate(own) if t in weights])
+    own, weights, heads = tokens(text), model.weights, model.heads
+    likely = [(i, t) for i, t in enumerate(own) if t[:3] in heads]
+    scored = [(i, max((weights[u] for u in units(t) if u in weights), default=0.0)) for i, t in likely]
+    return len(own), segments([x for x in scored if x[1] > 0])
 
 
 def _score(model: Model):
@@ -128,27 +141,64 @@ def held_out(doc_id: Column) -> Column:
 
 def training_rows(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """(doc_id, text, toxic) of at most ``sample`` labelled rows outside the held-out fold."""
-    own = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").alias("toxic"))
+    own = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("toxic") > 0).cast("int").alias("toxic"))
     chosen = own.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     return docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(chosen), "doc_id")  # at most ``sample`` rows
 
 
-def token_counts(rows: DataFrame) -> DataFrame:
-    """(token, toxic, clean): distinct contexts of every token in toxic and in clean rows."""
-    words = F.filter(F.split(F.lower("text"), r"[^\p{L}\p{M}]+"), lambda w: w != "")
-    at = lambda ws, i: F.coalesce(F.try_element_at(ws, i), F.lit(""))
-    seen = F.transform("ws", lambda w, i: F.struct(w.alias("token"), F.xxhash64(F.when(i > 0, at(F.col("ws"), F.greatest(i, F.lit(1)))).otherwise(""), at(F.col("ws"), i + 2)).alias("context")))
-    flat = rows.where("text is not null").select("toxic", words.alias("ws")).select("toxic", F.explode(seen).alias("s")).select("s.*", F.col("toxic").cast("int").alias("toxic"))
-    return flat.distinct().groupBy("token").agg(F.sum(F.col("toxic")).alias("toxic"), F.sum(1 - F.col("toxic")).alias("clean"))
+def _least_window(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        texts = [(t or "").encode() for t in batch.column("text").to_pylist()]
+        words, counts = word_hashes(texts)
+        h, starts = window_hashes(words, counts, 5)
+        doc = np.repeat(np.arange(len(texts)), counts)[starts]
+        # A text too short for a window stands for itself, by its id.
+        least = batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.uint64)
+        long_ = np.unique(doc)
+        least[long_] = np.iinfo(np.uint64).max
+        np.minimum.at(least, doc, h)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), pa.array(least.view(np.int64))], names=["doc_id", "toxic", "least"])
+
+
+def _row_counts(wanted: set[str] | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        count: Counter = Counter()
+        for batch in batches:
+            for text in batch.column("text").to_pylist():
+                own = {u for t in set(tokens(text or "")) for u in units(t)}
+                count.update(own if wanted is None else own & wanted)
+        keys = list(count)
+        for i in range(0, len(keys), 50_000):
+            part = keys[i : i + 50_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([count[k] for k in part], pa.int64())], names=["unit", "n"])
+
+    return run
 
 
-def log_odds(counts: DataFrame, prior: float = PRIOR) -> DataFrame:
-    """(token, weight, z, clean_rate): Dirichlet-smoothed log-odds and their z-scores."""
-    total = counts.agg(F.coalesce(F.sum("toxic"), F.lit(0)).alias("n1"), F.coalesce(F.sum("clean"), F.lit(0)).alias("n0"))
-    own = prior * (F.col("toxic") + F.col("clean")) / (F.col("n1") + F.col("n0"))
-    one, none = F.col("toxic") + own, F.col("clean") + own
-    weight = F.log(one / (F.col("n1") + prior - one)) - F.log(none / (F.col("n0") + prior - none))
-    return counts.join(F.broadcast(total)).select("token", "toxic", weight.alias("weight"), (weight / F.sqrt(1 / one + 1 / none)).alias("z"), (none / (F.col("n0") + prior)).alias("clean_rate"))
+def lexicon(rows: DataFrame, prior: float = PRIOR) -> list[tuple[str, float, float]]:
+    """(unit, weight, rate in clean rows) of at most ``MOST_UNITS`` units, best first; ``rows`` is a bounded sample."""
+    marks = rows.mapInArrow(_least_window, "doc_id long, toxic int, least long").groupBy("least", "toxic").agg(F.min("doc_id").alias("doc_id"))
+    chosen = F.broadcast(marks.select("doc_id"))  # at most the sample
+    own = staged(rows.join(chosen, "doc_id", "left_semi"))
+    sizes = {r["toxic"]: r["count"] for r in own.groupBy("toxic").count().collect()}
+    toxic, clean = sizes.get(1, 0), sizes.get(0, 0)
+    if not toxic or not clean:
+        return []
+    schema = "unit string, n long"
+    frequent = own.where("toxic = 1").mapInArrow(_row_counts(None), schema).groupBy("unit").agg(F.sum("n").alias("n")).where(F.col("n") >= LEAST_ROWS)
+    in_toxic = {r["unit"]: r["n"] for r in frequent.orderBy(F.desc("n"), "unit").limit(20 * MOST_UNITS).collect()}
+    found = own.where("toxic = 0").mapInArrow(_row_counts(set(in_toxic)), schema).groupBy("unit").agg(F.sum("n").alias("n")).collect()
+    in_clean = {r["unit"]: r["n"] for r in found}
+    out = []
+    for unit, one in in_toxic.items():
+        none = in_clean.get(unit, 0)
+        share = prior * (one + none) / (toxic + clean)
+        a, b = one + share, none + share
+        log_odds = math.log(a / (toxic + prior - a)) - math.log(b / (clean + prior - b))
+        weight = log_odds - DEVIATIONS * math.sqrt(1 / a + 1 / b)
+        if weight >= LEAST_WEIGHT:
+            out.append((-weight, unit, weight, b / (clean + prior)))
+    return [(u, w, r) for _, u, w, r in sorted(out)[:MOST_UNITS]]
 
 
 def solve_rate(weights: list[float], rates: list[float], neutral: float = NEUTRAL) -> float:
@@ -182,12 +232,14 @@ def calibrate(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
-    rows = training_rows(docs, labels, sample)
-    chosen = log_odds(token_counts(rows)).where((F.col("z") >= LEAST_Z) & (F.col("toxic") >= LEAST_CONTEXTS) & (F.col("weight") > 0))
-    lexicon = chosen.orderBy(F.desc("z"), "token").limit(MOST_TOKENS).collect()  # at most MOST_TOKENS rows
-    if not lexicon:
+    rows = staged(training_rows(docs, labels, sample))
+    chosen = lexicon(rows)
+    if not chosen:
         return Model()
-    model = Model({r["token"]: float(r["weight"]) for r in lexicon}, solve_rate([r["weight"] for r in lexicon], [r["clean_rate"] for r in lexicon]))
+    mean_length = max(1.0, rows.agg(F.avg(F.size(F.split("text", r"\s+")))).first()[0] or 1.0)
+    weights = {u: w for u, w, _ in chosen}
+    rate = solve_rate([w for _, w, _ in chosen], [r / mean_length / (1 + len(BEGINNINGS)) for *_, r in chosen])
+    model = Model(weights, {u.rstrip("*")[:3] for u in weights}, rate)
     marked = rows.select(F.col("toxic").cast("long").alias("doc_id"), "text")  # the label travels in the id's place
     pairs = score(marked, model).select("n_tokens", "best", F.col("doc_id").alias("toxic")).collect()  # one for each sampled row
     x = np.array([model.evidence(r["best"], r["n_tokens"]) for r in pairs])
