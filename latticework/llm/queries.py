@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from latticework.llm import decontaminate, pii, quality, simhash, sos_packing, substring_dedup, token_packing, toxicity
+from latticework.llm import chat_format, decontaminate, html_extract, pii, quality, simhash, sos_packing, substring_dedup, token_packing, toxicity
 from latticework.llm.common import load
 
 
@@ -42,6 +42,14 @@ def op8_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sos_packing.pack(load(spark, sf_dir, "documents"))
 
 
+def op9_html_template_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(load(spark, sf_dir, "pages"))
+
+
+def op10_tool_call_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_format.records(load(spark, sf_dir, "conversations"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
@@ -52,6 +60,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_pii_pseudonyms": op6_pii_pseudonyms,
         "op7_toxic_segments": op7_toxic_segments,
         "op8_sum_of_squares_packing": op8_sum_of_squares_packing,
+        "op9_html_template_extraction": op9_html_template_extraction,
+        "op10_tool_call_linking": op10_tool_call_linking,
     }
 
 
