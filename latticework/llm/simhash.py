@@ -27,7 +27,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from latticework.llm.common import staged
@@ -234,6 +234,25 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, hot: int = HOT) -> Da
     return prints.join(class_of, "fp", "left").select("doc_id", "fp", "component_id")
 
 
+def keep_one(docs: DataFrame, width: int = SHINGLE, hot: int = HOT) -> DataFrame:
+    """One document of each component, that of the smallest ``doc_id``, with all its columns.
+
+    Rows with a null ``doc_id`` all stay. Repeated rows of one ``doc_id`` stay once:
+    the one of the smallest text hash.
+    """
+    found = near_duplicates(docs, width, hot)
+    lost = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_lost")).distinct()
+    left = docs.join(lost, F.col("doc_id").cast("long") == lost["_lost"], "left_anti")
+    # Only ids that occur several times are compared row by row.
+    many = left.where("doc_id is not null").groupBy(F.col("doc_id").alias("_many")).count().where("count > 1")
+    if many.isEmpty():
+        return left
+    kept = left.join(many, F.col("doc_id") == many["_many"], "left_anti")
+    repeated = left.join(many.select("_many"), F.col("doc_id") == many["_many"], "left_semi")
+    first = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
+    return kept.unionByName(repeated.withColumn("_nth", F.row_number().over(first)).where("_nth = 1").drop("_nth"))
+
+
 def digest(result: DataFrame) -> DataFrame:
     """What the query returns: the fingerprint as 16 hexadecimal digits."""
     return result.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
