@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 MASK64 = (1 << 64) - 1
@@ -133,3 +136,10 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def slices(batch: pa.RecordBatch, text: str, most: int) -> Iterator[pa.RecordBatch]:
+    """Consecutive slices with some ``most`` bytes in column ``text`` (a longer value is a slice of its own)."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    part = (np.cumsum(sizes) - sizes) // most
+    edges = np.flatnonzero(np.r_[True, part[1:] != part[:-1], True]) if len(part) else []
+    for a, b in zip(edges[:-1], edges[1:], strict=True):
+        yield batch.slice(int(a), int(b - a))

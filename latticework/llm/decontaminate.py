@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import Rolling, mix
+from latticework.llm.common import Rolling, mix, slices
 
 Q = 8
 EDIT_RATE = 0.10
@@ -36,7 +36,7 @@ EDIT_RATE = 0.10
 BLOCK_CHARS = 4_000_000
 FILTER_BITS = 22
 
-MATCHES = "doc_id long, row_key long, item_id long, begin long, finish long, edits int"
+MATCHES = "doc_id long, item_id long, begin long, finish long, edits int"
 
 
 def normalise(text: bytes) -> np.ndarray:
@@ -164,32 +164,35 @@ def find(chars: np.ndarray, doc_of: np.ndarray, starts: np.ndarray, index: Index
     return out
 
 
+def _found(index: Index, rolling: Rolling, raw: list) -> list[tuple[int, int, int, int, int]]:
+    texts = [normalise(t or b"") for t in raw]
+    stop = np.array([0x110000], np.uint32)  # beyond Unicode: no q-gram of an item holds it
+    chars = np.concatenate([x for t in texts for x in (t, stop)])
+    starts = np.cumsum([0] + [len(t) + 1 for t in texts])
+    return find(chars, np.repeat(np.arange(len(texts)), np.diff(starts)), starts, index, rolling)
+
+
 def _scan(index: Index):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rolling = Rolling(0x9E3779B97F4A7C15)
+        for batch in batches:
+            for part in slices(batch, "text", 1 << 20):
+                ids = part.column("doc_id").to_pylist()
+                rows = _found(index, rolling, part.column("text").to_pylist())
+                cols = list(zip(*((ids[d], index.ids[i], b, f, e) for d, i, b, f, e in rows), strict=True)) or [()] * 5
+                kinds = [pa.int64()] * 4 + [pa.int32()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["doc_id", "item_id", "begin", "finish", "edits"])
 
-        def block(ids: list, keys: list, texts: list[np.ndarray]) -> pa.RecordBatch:
-            stop = np.array([0x110000], np.uint32)  # beyond Unicode: no q-gram of an item holds it
-            chars = np.concatenate([x for t in texts for x in (t, stop)])
-            starts = np.cumsum([0] + [len(t) + 1 for t in texts])
-            doc_of = np.repeat(np.arange(len(texts)), np.diff(starts))
-            rows = find(chars, doc_of, starts, index, rolling)
-            cols = list(zip(*((ids[d], keys[d], index.ids[i], b, f, e) for d, i, b, f, e in rows), strict=True)) or [()] * 6
-            kinds = [pa.int64()] * 5 + [pa.int32()]
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["doc_id", "row_key", "item_id", "begin", "finish", "edits"])
+    return run
 
+
+def _clean(index: Index):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rolling = Rolling(0x9E3779B97F4A7C15)
         for batch in batches:
-            ids, keys, texts, size = [], [], [], 0
-            for d, k, t in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                ids.append(d)
-                keys.append(k)
-                texts.append(normalise(t or b""))
-                size += len(texts[-1])
-                if size >= 1 << 20:
-                    yield block(ids, keys, texts)
-                    ids, keys, texts, size = [], [], [], 0
-            if ids:
-                yield block(ids, keys, texts)
+            for part in slices(batch, "_raw", 1 << 20):
+                bad = {d for d, *_ in _found(index, rolling, part.column("_raw").to_pylist())}
+                yield part.select(part.schema.names[:-1]).filter(pa.array([i not in bad for i in range(part.num_rows)]))
 
     return run
 
@@ -211,7 +214,7 @@ def blocks(benchmark: DataFrame, most: int = BLOCK_CHARS) -> Iterator[list[tuple
 
 def matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> DataFrame:
     """Every benchmark item found in every document: where it ends in the normalised text, its length before, and the edits."""
-    rows = docs.select(F.col("doc_id").cast("long"), F.xxhash64("doc_id", "text").alias("row_key"), F.col("text").cast("binary"))
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"))
     out = None
     for block in blocks(benchmark):
         index = Index(block, Q, rate)
@@ -222,10 +225,10 @@ def matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> D
 
 
 def drop_matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> DataFrame:
-    """The documents in which no benchmark item was found, with all their columns."""
-    bad = matches(docs, benchmark, rate).select(F.col("row_key").alias("_row_key")).distinct()
-    return docs.join(bad, F.xxhash64("doc_id", "text") == bad["_row_key"], "left_anti")
-
-
-def digest(result: DataFrame) -> DataFrame:
-    return result.drop("row_key")
+    """The documents in which no benchmark item was found, with all their columns; filtered where they are read."""
+    out = docs
+    for block in blocks(benchmark):
+        index = Index(block, Q, rate)
+        if index.ids:
+            out = out.select("*", F.col("text").cast("binary").alias("_raw")).mapInArrow(_clean(index), docs.schema)
+    return out

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import staged, window_hashes, word_hashes
+from latticework.llm.common import slices, staged, window_hashes, word_hashes
 
 #: Frequent function words of each reference language (fixed values).
 COMMON_WORDS = {
@@ -75,7 +75,8 @@ def repeat_words(words: np.ndarray, counts: np.ndarray, width: int = REPEAT_WIND
     return out
 
 
-def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, pa.RecordBatch]]:
+    """Slices of the batches (columns doc_id, lang, row_key, text first) with their features."""
     forms = [w.encode() for w in VOCABULARY] + [w.capitalize().encode() for w in VOCABULARY]
     known, _ = word_hashes([b" ".join(forms)])
     by = np.argsort(known)
@@ -100,19 +101,23 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return pa.RecordBatch.from_arrays(columns, names=["doc_id", "lang", "row_key", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "chars", "common"])
 
     for batch in batches:
-        ids, langs, keys, texts = (batch.column(i).to_pylist() for i in range(4))
-        texts = [t or b"" for t in texts]
-        start, size = 0, 0
-        for i, t in enumerate(texts):
-            size += len(t)
-            if size >= 2 << 20 or i == len(texts) - 1:
-                yield block(ids[start : i + 1], langs[start : i + 1], keys[start : i + 1], texts[start : i + 1])
-                start, size = i + 1, 0
+        for part in slices(batch, "_raw", 2 << 20):
+            ids, langs, keys, texts = (part.column(n).to_pylist() for n in ("_id", "_lang", "_key", "_raw"))
+            yield part, block(ids, langs, keys, [t or b"" for t in texts])
+
+
+def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    return (found for _, found in _measured(batches))
+
 
 
 def features(docs: DataFrame) -> DataFrame:
     """Base counts and both histograms of every row."""
-    return docs.select(F.col("doc_id").cast("long"), "lang", F.xxhash64("doc_id", "text").alias("row_key"), F.col("text").cast("binary")).mapInArrow(_features, _FEATURES)
+    return docs.select(*_inputs()).mapInArrow(_features, _FEATURES)
+
+
+def _inputs() -> list:
+    return [F.col("doc_id").cast("long").alias("_id"), F.col("lang").cast("string").alias("_lang"), F.xxhash64("doc_id", "text").alias("_key"), F.col("text").cast("binary").alias("_raw")]
 
 
 def references(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -138,23 +143,34 @@ def js_distance(p: np.ndarray, q: np.ndarray) -> np.ndarray:
     return out
 
 
+def verdicts(found: pa.RecordBatch, chars: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(base failed, kept, both distances) of measured rows."""
+    n, repeat = (found.column(k).to_numpy(zero_copy_only=False) for k in ("n_words", "n_repeat_words"))
+    failed = (n < MIN_WORDS) | (100 * repeat > MAX_REPEAT_PERCENT * n)
+    far = np.zeros((2, len(n)))
+    if len(chars) and len(n):
+        for k, (name, reference) in enumerate((("chars", chars), ("common", common))):
+            own = found.column(name).flatten().to_numpy().reshape(len(n), -1).astype(float)
+            far[k] = js_distance(own, reference).min(1)
+    strange = (n >= GUARD_WORDS) & ((far[0] > MAX_CHAR_DISTANCE) | (far[1] > MAX_WORD_DISTANCE))
+    strange |= (n >= 2 * GUARD_WORDS) & (far[0] > JOINT_CHAR_DISTANCE) & (far[1] > JOINT_WORD_DISTANCE)
+    return failed, ~failed & ~strange, far
+
+
 def _judge(chars: np.ndarray, common: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            col = {n: batch.column(n) for n in batch.schema.names}
-            n, repeat = (col[k].to_numpy(zero_copy_only=False) for k in ("n_words", "n_repeat_words"))
-            failed = (n < MIN_WORDS) | (100 * repeat > MAX_REPEAT_PERCENT * n)
-            far = np.zeros((2, len(n)))
-            if len(chars):
-                for k, (name, reference) in enumerate((("chars", chars), ("common", common))):
-                    own = col[name].flatten().to_numpy().reshape(len(n), -1).astype(float)
-                    far[k] = js_distance(own, reference).min(1)
-            strange = (n >= GUARD_WORDS) & ((far[0] > MAX_CHAR_DISTANCE) | (far[1] > MAX_WORD_DISTANCE))
-            strange |= (n >= 2 * GUARD_WORDS) & (far[0] > JOINT_CHAR_DISTANCE) & (far[1] > JOINT_WORD_DISTANCE)
+        for found in batches:
+            failed, kept, far = verdicts(found, chars, common)
             base = ["doc_id", "row_key", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-            yield pa.RecordBatch.from_arrays([*(col[k] for k in base), pa.array(failed), pa.array(~failed & ~strange), pa.array(far[0]), pa.array(far[1])], names=[*base, "base_failed", "kept", "char_distance", "word_distance"])
+            yield pa.RecordBatch.from_arrays([*(found.column(k) for k in base), pa.array(failed), pa.array(kept), pa.array(far[0]), pa.array(far[1])], names=[*base, "base_failed", "kept", "char_distance", "word_distance"])
+
+    return run
+
+
+def _filter(chars: np.ndarray, common: np.ndarray):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, found in _measured(batches):
+            yield part.select(part.schema.names[:-4]).filter(pa.array(verdicts(found, chars, common)[1]))
 
     return run
 
@@ -167,9 +183,12 @@ def assess(docs: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """The documents that pass, with all their columns."""
-    good = assess(docs).where("kept").select(F.col("row_key").alias("_row_key")).distinct()
-    return docs.join(good, F.xxhash64("doc_id", "text") == good["_row_key"], "left_semi")
+    """The documents that pass, with all their columns.
+
+    Two scans and no exchange of texts: the references are summed first, then every
+    row is measured and judged where it is read.
+    """
+    return docs.select("*", *_inputs()).mapInArrow(_filter(*references(features(docs))), docs.schema)
 
 
 def digest(result: DataFrame) -> DataFrame:

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from latticework.llm.common import staged
+from latticework.llm.common import slices, staged
 from latticework.llm.components import components
 
 SHINGLE = 3
@@ -63,8 +63,9 @@ def fingerprint(text: bytes, width: int = SHINGLE) -> int:
 def _fingerprints(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps = np.array([fingerprint(t or b"", width) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
+            for part in slices(batch, "text", 4 << 20):
+                fps = np.array([fingerprint(t or b"", width) for t in part.column("text").to_pylist()], np.uint64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
 
     return run
 

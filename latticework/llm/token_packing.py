@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import plan_bytes
+from latticework.llm.common import plan_bytes, slices
 from latticework.llm.tokens import encoder
 
 ROW = 2048
@@ -85,7 +85,7 @@ def best_fit_decreasing(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray,
 def _pieces(path: str | None, capacity: int, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, end = encoder(path), SEPARATOR.to_bytes(2, "little")
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text", 4 << 20)):
             doc, piece, start, length, crc, body = [], [], [], [], [], []
             for d, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = encode(text or b"") + end

@@ -18,8 +18,8 @@ import regex
 
 VOCABULARY = "word_bpe_49k.json"
 SPECIAL = (b"<|startoftext|>", b"<|endoftext|>")
-#: Words of each of the two generations of a worker's cache (up to some 80 MB each); results don't depend on it.
-CACHE_WORDS = 400_000
+#: Words of each of the two generations of a worker's cache (some 30 MB each); results don't depend on it.
+CACHE_WORDS = 150_000
 #: Plain letters end here (Latin Extended-B): no character up to it composes with another or changes length in lower case.
 LAST_PLAIN = "\u024f"
 
