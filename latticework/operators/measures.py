@@ -23,19 +23,21 @@ def context_profile(ctx: Context) -> DataFrame:
     return ctx.patterns.agg(F.coalesce(F.sum("weight"), F.lit(0)).cast("long").alias("objects"), F.lit(ctx.n).cast("long").alias("items"), F.count(F.lit(1)).alias("patterns"), (F.sum(bits.size(F.col("mask")) * F.col("weight")) / F.sum("weight")).alias("average_row"))
 
 
-def closed_vs_itemsets(ctx: Context, minsupps: list) -> DataFrame:
-    """(minsupp_pct, closed, itemsets, ratio) at each threshold; item sets exclude the empty set."""
+def closed_vs_itemsets(ctx: Context, minsupps: list, with_longest: bool = False) -> DataFrame:
+    """(minsupp_pct, closed, itemsets, ratio[, longest]) at each threshold; item sets exclude the empty set."""
     rows = []
     for s in minsupps:
-        closed, sets = iceberg(ctx, s).count(), frequent_itemsets(ctx, s)[0].count()
-        rows.append((float(s) * 100, closed, sets, sets / closed if closed else 0.0))
-    return ctx.spark.createDataFrame(rows, "minsupp_pct double, closed long, itemsets long, ratio double")
+        closed = lectic_enumerate(ctx, s).count()
+        sets, longest = frequent_itemsets(ctx, s)[0].agg(F.count(F.lit(1)), F.coalesce(F.max(bits.size(F.col("mask"))), F.lit(0))).first()
+        rows.append((float(s) * 100, closed, sets, sets / closed if closed else 0.0, longest))
+    out = ctx.spark.createDataFrame(rows, "minsupp_pct double, closed long, itemsets long, ratio double, longest int")
+    return out if with_longest else out.drop("longest")
 
 
 def basis_report(ctx: Context, minsupp, minconfs: list) -> DataFrame:
     """(minsupp_pct, exact_rules, stem_basis, minconf_pct, approximate_rules, neighbour_basis) for each minconf."""
     sets = staged(frequent_itemsets(ctx, minsupp)[0])
-    concepts = staged(iceberg(ctx, minsupp))
+    concepts = staged(iceberg(ctx, minsupp, "lectic"))
     edges = staged(cover_edges(ctx, concepts))
     stem = stem_basis(ctx, minsupp).count()
     rows = []

@@ -17,7 +17,7 @@ from latticework.operators import lectic as L
 from latticework.operators import measures as Q
 from latticework.operators import rules as R
 from latticework.operators.context import Context
-from latticework.plans.contexts import KINDS, SPECS, context, dense_context, tokens_context
+from latticework.plans.contexts import KINDS, context, dense_context, tokens_context
 from latticework.plans.fixtures import example
 from latticework.plans.staging import staged
 from latticework.sources.tables import load
@@ -87,15 +87,13 @@ def asof_rating(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def dense_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The dense wide workload at 90 % support: closed sets against item sets."""
-    ctx = dense_context(spark, sf_dir, negated=True)
-    wide = I.frequent_itemsets(ctx, 0.9)[0]
-    return Q.closed_vs_itemsets(ctx, [0.9]).join(wide.agg(F.max(bits.size(F.col("mask"))).alias("longest")))
+    return Q.closed_vs_itemsets(dense_context(spark, sf_dir, negated=True), [0.9], with_longest=True)
 
 
 def chain_confidence(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(upper, lower, chained, direct): two-edge chains of the lattice, confidences multiplied against the ratio."""
     ctx = context(spark, sf_dir, "lineitem")
-    edges = staged(G.cover_edges(ctx, staged(K.iceberg(ctx, 0.1))))
+    edges = staged(G.cover_edges(ctx, staged(K.iceberg(ctx, 0.1, "lectic"))))
     a, b = edges.alias("a"), edges.alias("b")
     two = a.join(b, F.col("a.lower") == F.col("b.upper"))
     chained = (F.col("a.lower_cnt") / F.col("a.upper_cnt")) * (F.col("b.lower_cnt") / F.col("b.upper_cnt"))
