@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 MASK64 = (1 << 64) - 1
 
@@ -26,9 +27,15 @@ def staged(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of ``df`` in bytes (file sizes for a scan; no job runs)."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+def plan_bytes(df: DataFrame, text: str = "text") -> int:
+    """Catalyst's size estimate of ``df`` in bytes (file sizes for a scan; no job runs).
+
+    A frame that Catalyst knows nothing of (one made from rows) has its texts summed.
+    """
+    known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if known < 1 << 56:
+        return known
+    return int(df.agg(F.coalesce(F.sum(F.octet_length(text)), F.lit(0))).first()[0])
 
 
 def power_of_two(n: float, low: int, high: int) -> int:

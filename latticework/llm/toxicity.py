@@ -192,6 +192,8 @@ def lexicon(rows: DataFrame, prior: float = PRIOR) -> list[tuple[str, float, flo
     out = []
     for unit, one in in_toxic.items():
         none = in_clean.get(unit, 0)
+        if one + none == toxic + clean:
+            continue  # in every row
         share = prior * (one + none) / (toxic + clean)
         a, b = one + share, none + share
         log_odds = math.log(a / (toxic + prior - a)) - math.log(b / (clean + prior - b))
