@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.operators.derive import all_sets, close_many
-from latticework.plans.staging import broadcast_if_small, staged
+from latticework.plans.staging import broadcast_if_small, held, staged
 
 
 def with_support(ctx: Context, intents: DataFrame) -> DataFrame:
@@ -51,11 +51,14 @@ def intersection_fixpoint(ctx: Context, side: str = "objects", most: int | None
             unions = fresh.join(generators, ~bits.contains(F.col("intent"), F.col("g"))).select(F.col("intent").bitwiseOR(F.col("g")).alias("mask")).distinct()
             return close_many(ctx, unions).select(F.col("closure").alias("intent")).distinct()
 
-    known = fresh = staged(start)
-    while not fresh.isEmpty():
-        fresh = staged(step(fresh).join(known, "intent", "left_anti"))
-        known = staged(known.unionAll(fresh))
-        if most is not None and known.count() > most:
+    width = ctx.patterns.count() if side == "objects" else ctx.n
+    known = fresh = held(start, width + 1)
+    n_fresh = n_known = fresh.count()
+    while n_fresh:
+        fresh = held(step(fresh).join(known, "intent", "left_anti"), n_fresh * width)
+        n_fresh = fresh.count()
+        known, n_known = held(known.unionAll(fresh), n_known + n_fresh), n_known + n_fresh
+        if most is not None and n_known > most:
             raise ValueError(f"more than {most} concepts; raise minsupp or restrict the view")
     return with_support(ctx, known)
 

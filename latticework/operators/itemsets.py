@@ -8,21 +8,23 @@ from pyspark.sql import functions as F
 from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.operators.keysets import next_candidates, weigh
-from latticework.plans.staging import staged
+from latticework.plans.staging import held, staged
 
 
 def frequent_itemsets(ctx: Context, minsupp: float | tuple[int, int], strategy: str = "auto") -> tuple[DataFrame, DataFrame]:
     """(mask, support_cnt) of all non-empty frequent sets, and the trace (k, candidates, frequent): every set is counted."""
     least = max(1, ctx.threshold(minsupp))
     candidates = ctx.attributes.select("mask")
-    out, trace, k = None, [], 0
-    while not candidates.isEmpty():
+    out, trace, k, n_candidates = None, [], 0, ctx.n
+    while n_candidates:
         k += 1
-        weighed = staged(weigh(ctx, candidates, strategy=strategy))
-        level = staged(weighed.where(F.col("support_cnt") >= least).select("mask", "support_cnt"))
-        trace.append((k, weighed.count(), level.count()))
+        weighed = held(weigh(ctx, candidates, strategy=strategy), n_candidates)
+        level = held(weighed.where(F.col("support_cnt") >= least).select("mask", "support_cnt"), n_candidates)
+        n_level = level.count()
+        trace.append((k, n_candidates, n_level))
         out = level if out is None else out.unionAll(level)
-        candidates = staged(next_candidates(level, ctx.n).select("mask"))
+        candidates = held(next_candidates(level, ctx.n).select("mask"), n_level * n_level // 2)
+        n_candidates = candidates.count()
     spark = ctx.spark
     return out if out is not None else spark.createDataFrame([], "mask long, support_cnt long"), spark.createDataFrame(trace, "k int, candidates long, frequent long")
 

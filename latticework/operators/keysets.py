@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.plans.planner import containment_join
-from latticework.plans.staging import staged
+from latticework.plans.staging import held, staged
 
 
 @dataclass
@@ -60,13 +60,13 @@ def infer_support(keys: DataFrame, sets: DataFrame, largest_only: bool = False)
     return pairs.groupBy("mask").agg(F.min("s").alias("support_cnt"))
 
 
-def _close(level: DataFrame, below: DataFrame, known: DataFrame, weighed: DataFrame, border: DataFrame | None, n: int) -> tuple[DataFrame, int]:
+def _close(level: DataFrame, below: DataFrame, known: DataFrame, weighed: DataFrame, border: DataFrame | None, n: int, keys: int) -> tuple[DataFrame, int]:
     """Closures of one level of keys; also how many supports were inferred."""
     own = level.select("mask", "support_cnt")
-    unions = staged(own.select("mask", "support_cnt", F.explode(bits.absent_bits(F.col("mask"), n)).alias("b")).select("mask", "support_cnt", "b", F.col("mask").bitwiseOR(F.col("b")).alias("u")))
+    unions = held(own.select("mask", "support_cnt", F.explode(bits.absent_bits(F.col("mask"), n)).alias("b")).select("mask", "support_cnt", "b", F.col("mask").bitwiseOR(F.col("b")).alias("u")), keys * n)
     counted = weighed.select(F.col("mask").alias("u"), F.col("support_cnt").alias("counted"))
     ask = unions.join(counted, "u", "left")
-    rest = staged(ask.where("counted is null").select(F.col("u").alias("mask")).distinct())
+    rest = held(ask.where("counted is null").select(F.col("u").alias("mask")).distinct(), keys * n)
     guess = infer_support(known, rest)
     if border is not None:
         cut = rest.join(border.select(F.col("mask").alias("key")), bits.contains(F.col("mask"), F.col("key"))).select("mask").distinct()
@@ -76,7 +76,7 @@ def _close(level: DataFrame, below: DataFrame, known: DataFrame, weighed: DataFr
     from_below = own.select("mask", F.explode(bits.lower_covers(F.col("mask"), n)).alias("sub")).join(below.select(F.col("mask").alias("sub"), "closure"), "sub").groupBy("mask").agg(F.bit_or("closure").alias("inherited"))
     zero = F.lit(0).cast("long")
     closed = level.join(added, "mask", "left").join(from_below, "mask", "left").select("mask", "k", "support_cnt", F.col("mask").bitwiseOR(F.coalesce("added", zero)).bitwiseOR(F.coalesce("inherited", zero)).alias("closure"))
-    return staged(closed), rest.count()
+    return held(closed, keys), rest.count()
 
 
 def mine_keys(ctx: Context, minsupp: float | tuple[int, int] = 0, weight: str | Column = "count", strategy: str = "auto") -> Mined:
@@ -97,27 +97,31 @@ def mine_keys(ctx: Context, minsupp: float | tuple[int, int] = 0, weight: str |
     border = spark.createDataFrame([], "mask long, k int, support_cnt long")
     if total < least:
         return Mined(empty, empty.select(F.col("closure").alias("intent"), "support_cnt"), border, spark.createDataFrame([], "k int, candidates long, keys long, weighed long, inferred long"))
-    level = staged(spark.createDataFrame([(0, 0, total)], "mask long, k int, support_cnt long"))
+    level = spark.createDataFrame([(0, 0, total)], "mask long, k int, support_cnt long")
     below, known, done, trace = empty, level, None, []
     candidates = ctx.attributes.select("mask", F.lit(total).cast("long").alias("least"))
-    k = 0
+    k, n_keys, n_known, n_candidates, n_border = 0, 1, 1, n, 0
     while True:
         k += 1
-        weighed = staged(weigh(ctx, candidates, measured, strategy))
+        weighed = held(weigh(ctx, candidates, measured, strategy), n_candidates)
         n_weighed = weighed.count()
         low = weighed.where(F.col("support_cnt") < least).select("mask", F.lit(k).alias("k"), "support_cnt")
-        border = staged(border.unionAll(low))
-        fresh = staged(weighed.where((F.col("support_cnt") != F.col("least")) & (F.col("support_cnt") >= least)).select("mask", F.lit(k).alias("k"), "support_cnt"))
+        n_border += n_weighed
+        border = held(border.unionAll(low), n_border)
+        fresh = held(weighed.where((F.col("support_cnt") != F.col("least")) & (F.col("support_cnt") >= least)).select("mask", F.lit(k).alias("k"), "support_cnt"), n_weighed)
         n_fresh = fresh.count()
-        closed, inferred = _close(level, below, known, weighed, border if least > 0 else None, n)
+        closed, inferred = _close(level, below, known, weighed, border if least > 0 else None, n, n_keys)
         done = closed if done is None else done.unionAll(closed)
         trace.append((k, n_weighed, n_fresh, n_weighed, inferred))
         if not n_fresh:
             break
-        below, level, known = closed, fresh, staged(known.unionAll(fresh))
-        candidates = staged(next_candidates(fresh, n))
-        if candidates.isEmpty():
-            closed, inferred = _close(level, below, known, weighed.limit(0), border if least > 0 else None, n)
+        below, level, n_keys, n_known = closed, fresh, n_fresh, n_known + n_fresh
+        known = held(known.unionAll(fresh), n_known)
+        n_candidates = n_fresh * n_fresh // 2  # pairs of one prefix at most
+        candidates = held(next_candidates(fresh, n), n_candidates)
+        n_candidates = candidates.count()
+        if not n_candidates:
+            closed, inferred = _close(level, below, known, weighed.limit(0), border if least > 0 else None, n, n_keys)
             done = done.unionAll(closed)
             trace.append((k + 1, 0, 0, 0, inferred))
             break

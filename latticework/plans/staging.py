@@ -20,6 +20,21 @@ def staged(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Rows of a frame that may be kept on the driver instead of the checkpoint folder, by a proven bound.
+LOCAL_ROWS = 50_000
+
+
+def held(df: DataFrame, most: int) -> DataFrame:
+    """``staged``, for a frame proven to have at most ``most`` rows: a few rows become a local relation.
+
+    Loops over tiny levels then cost a job instead of a checkpoint each; larger ones
+    never reach the driver.
+    """
+    if most > LOCAL_ROWS:
+        return staged(df)
+    return df.sparkSession.createDataFrame(df.toArrow())
+
+
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Does a staged frame have at most ``rows`` rows? Counts no further than that."""
     return df.limit(rows + 1).count() <= rows
