@@ -33,6 +33,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 LEAST_PAGES, LEAST_SHARE, LEAST_CLASS = 3, 0.9, 2
+#: A host with over this share of all pages is split; there are at most 1 / LARGE_SHARE such hosts.
+LARGE_SHARE, SALTS = 0.005, 32
 
 # Element and name lists.
 RAW = {"script", "style", "textarea", "title", "xmp", "iframe", "noembed", "noframes"}
@@ -181,8 +183,23 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
 
+def _large_hosts(hosts: DataFrame) -> DataFrame:
+    """(host, salts): the hosts whose pages are dealt over several tasks, ``1 / LARGE_SHARE`` at most."""
+    least = hosts.count() * LARGE_SHARE
+    sizes = hosts.where("host is not null").groupBy("host").agg(F.count(F.lit(1)).alias("pages"))
+    return sizes.where(F.col("pages") > least).select("host", F.lit(SALTS).alias("salts"))
+
+
 def extract(pages: DataFrame) -> DataFrame:
-    """(page_id, url, text, n_chars) of every row."""
+    """(page_id, url, text, n_chars) of every row.
+
+    Pages meet their host's template by (host, salt); only large hosts have several
+    salts, so the copies of their templates stay few and no host is one task's work.
+    """
     rows = pages.select(F.col("page_id").cast("long"), "url", "html", _host(F.col("url")).alias("host"))
-    joined = rows.join(template(pages), "host", "left").select("page_id", "url", "html", "template")
+    large = F.broadcast(_large_hosts(rows.select("host")))
+    salt = F.pmod(F.xxhash64("page_id", "url"), F.coalesce("salts", F.lit(1))).cast("int")
+    dealt = rows.join(large, "host", "left").withColumn("salt", salt).drop("salts")
+    copies = template(pages).join(large, "host", "left").select("host", "template", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1)).alias("salt"))
+    joined = dealt.join(copies, ["host", "salt"], "left").select("page_id", "url", "html", "template")
     return joined.mapInArrow(_extract, "page_id long, url string, text string, n_chars long")
