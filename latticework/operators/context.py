@@ -41,6 +41,10 @@ class Context:
         """(mask, weight): equal rows merged; one partial and one final aggregate, then staged."""
         return staged(self.rows.groupBy("mask").agg(F.count(F.lit(1)).alias("weight")))
 
+    @cached_property
+    def n_patterns(self) -> int:
+        return self.patterns.count()
+
     @cached_property
     def n_objects(self) -> int:
         return int(self.patterns.agg(F.coalesce(F.sum("weight"), F.lit(0))).first()[0])

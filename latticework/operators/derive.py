@@ -28,7 +28,7 @@ def close(ctx: Context, mask: int) -> int:
 
 def close_many(ctx: Context, sets: DataFrame, strategy: str = "auto") -> DataFrame:
     """(mask, closure, support_cnt) of every set in ``sets`` (column mask); empty extents close to all."""
-    pairs = containment_join(ctx.patterns, sets.select("mask").distinct(), ctx.n, strategy)
+    pairs = containment_join(ctx.patterns, sets.select("mask").distinct(), ctx.n, strategy, ctx.n_patterns)
     found = pairs.groupBy("mask").agg(F.bit_and("row").alias("closure"), F.sum("weight").alias("support_cnt"))
     whole = sets.select("mask").distinct().join(found, "mask", "left")
     return whole.select("mask", F.coalesce("closure", F.lit(ctx.full)).alias("closure"), F.coalesce("support_cnt", F.lit(0).cast("long")).alias("support_cnt"))

@@ -3,8 +3,8 @@
 A set is a key if its support differs from that of every subset one smaller. Keys
 form an order ideal, so candidates of the next size come from a prefix join of the last
 keys whose subsets are all keys; one pass weighs them. The closure of a key is the
-union of its subsets' closures and of every attribute that leaves the support
-unchanged, where a union that was not weighed takes the least support of the keys in it.
+key with every attribute that leaves its support unchanged, where a union that was not
+weighed takes the least support of the keys in it.
 
 With a threshold, infrequent candidates are pruned but kept in a border: a union that holds
 a border set has another support than any frequent set.
@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.plans.planner import containment_join
-from latticework.plans.staging import held, staged
+from latticework.plans.staging import counted, held, staged
 
 
 @dataclass
@@ -31,11 +31,11 @@ class Mined:
     trace: DataFrame  # k, candidates, keys, weighed, inferred
 
 
-def weigh(ctx: Context, candidates: DataFrame, weight: DataFrame | None = None, strategy: str = "auto") -> DataFrame:
+def weigh(ctx: Context, candidates: DataFrame, weight: DataFrame | None = None, strategy: str = "auto", n_candidates: int | None = None) -> DataFrame:
     """The candidates with ``support_cnt``, counted in one pass over the patterns."""
     own = weight if weight is not None else ctx.patterns
-    counted = containment_join(own, candidates.select("mask"), ctx.n, strategy).groupBy("mask").agg(F.sum("weight").alias("support_cnt"))
-    return candidates.join(counted, "mask", "left").withColumn("support_cnt", F.coalesce("support_cnt", F.lit(0).cast("long")))
+    met = containment_join(own, candidates.select("mask"), ctx.n, strategy, ctx.n_patterns, n_candidates).groupBy("mask").agg(F.sum("weight").alias("support_cnt"))
+    return candidates.join(met, "mask", "left").withColumn("support_cnt", F.coalesce("support_cnt", F.lit(0).cast("long")))
 
 
 def next_candidates(keys: DataFrame, n: int) -> DataFrame:
@@ -51,8 +51,9 @@ def next_candidates(keys: DataFrame, n: int) -> DataFrame:
 
 def infer_support(keys: DataFrame, sets: DataFrame, largest_only: bool = False) -> DataFrame:
     """(mask, support_cnt) of any sets: the least support of the keys they contain (or of those within no other such key)."""
-    own = keys.select(F.col("mask").alias("key"), F.col("k").alias("size"), F.col("support_cnt").alias("s"))
-    pairs = sets.select("mask").distinct().join(own, bits.contains(F.col("mask"), F.col("key")))
+    asked = sets.select("mask").distinct().withColumn("weight", F.lit(0))
+    own = keys.select("mask", F.col("support_cnt").alias("s"))
+    pairs = containment_join(asked, own, bits.MOST_ATTRIBUTES).select(F.col("row").alias("mask"), F.col("mask").alias("key"), "s")
     if largest_only:  # a key within another key of the same set adds nothing
         pairs = staged(pairs)
         inner = pairs.alias("x").join(pairs.alias("y"), (F.col("x.mask") == F.col("y.mask")) & (F.col("x.key") != F.col("y.key")) & bits.contains(F.col("y.key"), F.col("x.key")))
@@ -60,29 +61,33 @@ def infer_support(keys: DataFrame, sets: DataFrame, largest_only: bool = False)
     return pairs.groupBy("mask").agg(F.min("s").alias("support_cnt"))
 
 
-def _close(level: DataFrame, below: DataFrame, known: DataFrame, weighed: DataFrame, border: DataFrame | None, n: int, keys: int) -> tuple[DataFrame, int]:
-    """Closures of one level of keys; also how many supports were inferred."""
-    own = level.select("mask", "support_cnt")
-    unions = held(own.select("mask", "support_cnt", F.explode(bits.absent_bits(F.col("mask"), n)).alias("b")).select("mask", "support_cnt", "b", F.col("mask").bitwiseOR(F.col("b")).alias("u")), keys * n)
-    counted = weighed.select(F.col("mask").alias("u"), F.col("support_cnt").alias("counted"))
-    ask = unions.join(counted, "u", "left")
-    rest = held(ask.where("counted is null").select(F.col("u").alias("mask")).distinct(), keys * n)
-    guess = infer_support(known, rest)
+def close_keys(keys: DataFrame, weighed: DataFrame, border: DataFrame | None, n: int, n_keys: int) -> tuple[DataFrame, DataFrame]:
+    """(mask, k, support_cnt, closure) of all keys from supports alone; and (k, inferred), the supports inferred for each size.
+
+    A key's closure adds every attribute that leaves its support unchanged. A union
+    with one more attribute was weighed, or holds a border set (then its support
+    differs), or takes the least support of the keys in it.
+    """
+    unions = held(keys.select("mask", "k", "support_cnt", F.explode(bits.absent_bits(F.col("mask"), n)).alias("b")).withColumn("u", F.col("mask").bitwiseOR(F.col("b"))), n_keys * n)
+    ask = unions.join(weighed.select(F.col("mask").alias("u"), F.col("support_cnt").alias("counted")), "u", "left")
+    rest = held(ask.where("counted is null").groupBy(F.col("u").alias("mask")).agg(F.max("k").alias("k")), n_keys * n)
+    guess = infer_support(keys, rest)
     if border is not None:
-        cut = rest.join(border.select(F.col("mask").alias("key")), bits.contains(F.col("mask"), F.col("key"))).select("mask").distinct()
+        cut = containment_join(rest.select("mask", F.lit(0).alias("weight")), border.select("mask"), bits.MOST_ATTRIBUTES).select(F.col("row").alias("mask")).distinct()
         guess = guess.join(cut, "mask", "left_anti")
     same = ask.join(guess.select(F.col("mask").alias("u"), F.col("support_cnt").alias("guess")), "u", "left").where(F.coalesce("counted", "guess") == F.col("support_cnt"))
     added = same.groupBy("mask").agg(F.bit_or("b").alias("added"))
-    from_below = own.select("mask", F.explode(bits.lower_covers(F.col("mask"), n)).alias("sub")).join(below.select(F.col("mask").alias("sub"), "closure"), "sub").groupBy("mask").agg(F.bit_or("closure").alias("inherited"))
-    zero = F.lit(0).cast("long")
-    closed = level.join(added, "mask", "left").join(from_below, "mask", "left").select("mask", "k", "support_cnt", F.col("mask").bitwiseOR(F.coalesce("added", zero)).bitwiseOR(F.coalesce("inherited", zero)).alias("closure"))
-    return held(closed, keys), rest.count()
+    closed = keys.join(added, "mask", "left").select("mask", "k", "support_cnt", F.col("mask").bitwiseOR(F.coalesce("added", F.lit(0).cast("long"))).alias("closure"))
+    return held(closed, n_keys), rest.groupBy("k").agg(F.count(F.lit(1)).alias("inferred"))
 
 
 def mine_keys(ctx: Context, minsupp: float | tuple[int, int] = 0, weight: str | Column = "count", strategy: str = "auto") -> Mined:
     """Keys, intents, border and trace. ``weight``: ``count``, or a strictly positive measure (column of the rows, summed).
 
-    Every level is staged once, so a lost executor costs one level at most.
+    A level is one weighing and one candidate step, each staged once, so a lost executor
+    costs one level at most. Closures need supports only, so all levels share one step
+    after the last weighing. The trace tells a level's inferred supports at the level of
+    the unions' size.
     """
     spark, n = ctx.spark, ctx.n
     measured = None
@@ -91,42 +96,36 @@ def mine_keys(ctx: Context, minsupp: float | tuple[int, int] = 0, weight: str |
         if not ctx.rows.where(~F.coalesce(own > 0, F.lit(False))).isEmpty():
             raise ValueError("a weight must be positive on every object")
         measured = staged(ctx.rows.groupBy("mask").agg(F.sum(own).cast("long").alias("weight")))
-    total = int((measured or ctx.patterns).agg(F.coalesce(F.sum("weight"), F.lit(0))).first()[0])
+    total = ctx.n_objects if measured is None else int(measured.agg(F.coalesce(F.sum("weight"), F.lit(0))).first()[0])
     least = ctx.threshold(minsupp) if measured is None else -(-int(minsupp * total) // 1)
-    empty = spark.createDataFrame([], "mask long, k int, support_cnt long, closure long")
-    border = spark.createDataFrame([], "mask long, k int, support_cnt long")
+    shape, steps = "mask long, k int, support_cnt long", "k int, candidates long, keys long, weighed long, inferred long"
+    border = spark.createDataFrame([], shape)
     if total < least:
-        return Mined(empty, empty.select(F.col("closure").alias("intent"), "support_cnt"), border, spark.createDataFrame([], "k int, candidates long, keys long, weighed long, inferred long"))
-    level = spark.createDataFrame([(0, 0, total)], "mask long, k int, support_cnt long")
-    below, known, done, trace = empty, level, None, []
-    candidates = ctx.attributes.select("mask", F.lit(total).cast("long").alias("least"))
-    k, n_keys, n_known, n_candidates, n_border = 0, 1, 1, n, 0
-    while True:
+        empty = spark.createDataFrame([], f"{shape}, closure long")
+        return Mined(empty, empty.select(F.col("closure").alias("intent"), "support_cnt"), border, spark.createDataFrame([], steps))
+    keys, weighed_all, trace = spark.createDataFrame([(0, 0, total)], shape), spark.createDataFrame([], shape), []
+    candidates, n_candidates = ctx.attributes.select("mask", F.lit(total).cast("long").alias("least")), n
+    k, n_keys, n_weighed = 0, 1, 0
+    while n_candidates:
         k += 1
-        weighed = held(weigh(ctx, candidates, measured, strategy), n_candidates)
-        n_weighed = weighed.count()
-        low = weighed.where(F.col("support_cnt") < least).select("mask", F.lit(k).alias("k"), "support_cnt")
-        n_border += n_weighed
-        border = held(border.unionAll(low), n_border)
-        fresh = held(weighed.where((F.col("support_cnt") != F.col("least")) & (F.col("support_cnt") >= least)).select("mask", F.lit(k).alias("k"), "support_cnt"), n_weighed)
-        n_fresh = fresh.count()
-        closed, inferred = _close(level, below, known, weighed, border if least > 0 else None, n, n_keys)
-        done = closed if done is None else done.unionAll(closed)
-        trace.append((k, n_weighed, n_fresh, n_weighed, inferred))
+        level = weigh(ctx, candidates, measured, strategy, n_candidates).withColumn("k", F.lit(k))
+        weighed, here = counted(level.withColumn("key", (F.col("support_cnt") != F.col("least")) & (F.col("support_cnt") >= least)), n_candidates)
+        fresh, n_fresh = counted(weighed.where("key").select("mask", "k", "support_cnt"), here)
+        trace.append((k, here, n_fresh, here))
+        n_keys, n_weighed = n_keys + n_fresh, n_weighed + here
+        keys, weighed_all = keys.unionAll(fresh), weighed_all.unionAll(weighed.select("mask", "k", "support_cnt"))
         if not n_fresh:
             break
-        below, level, n_keys, n_known = closed, fresh, n_fresh, n_known + n_fresh
-        known = held(known.unionAll(fresh), n_known)
-        n_candidates = n_fresh * n_fresh // 2  # pairs of one prefix at most
-        candidates = held(next_candidates(fresh, n), n_candidates)
-        n_candidates = candidates.count()
-        if not n_candidates:
-            closed, inferred = _close(level, below, known, weighed.limit(0), border if least > 0 else None, n, n_keys)
-            done = done.unionAll(closed)
-            trace.append((k + 1, 0, 0, 0, inferred))
-            break
+        candidates, n_candidates = counted(next_candidates(fresh, n), min(n_fresh * n_fresh // 2, n_fresh * n))  # a key and one lower bit
+    else:
+        trace.append((k + 1, 0, 0, 0))
+    keys, weighed_all = held(keys, n_keys), held(weighed_all, n_weighed)
+    border = weighed_all.where(F.col("support_cnt") < least)
+    done, inferred = close_keys(keys, weighed_all, border if least > 0 else None, n, n_keys)
+    # A key of size k asks for unions of size k + 1.
+    known = {r["k"] + 1: r["inferred"] for r in inferred.collect()}  # one row a level
     intents = done.select(F.col("closure").alias("intent"), "support_cnt").distinct()
-    return Mined(done, intents, border, spark.createDataFrame(trace, "k int, candidates long, keys long, weighed long, inferred long"))
+    return Mined(done, intents, border, spark.createDataFrame([(*t, known.get(t[0], 0)) for t in trace], steps))
 
 
 def iceberg(ctx: Context, minsupp: float | tuple[int, int], method: str = "keysets") -> DataFrame:

@@ -3,8 +3,8 @@
 ``(row & set) = set`` is no equality, so Spark would take a nested loop of any size. Three
 ways, chosen by checked sizes:
 
-* ``broadcast``: the smaller side, if under the limit, is broadcast and tested in
-  generated code;
+* ``broadcast``: the patterns or else the sets, if under the limit, are broadcast and
+  tested in generated code;
 * ``anchor``: every set is keyed by its rarest attribute, every row by the anchors
   it holds, and the two meet in an equi-join that adaptive execution can split;
 * ``subsets``: short rows are expanded to their subsets of one size and meet by equality.
@@ -19,22 +19,28 @@ from latticework.functions import bits
 from latticework.plans.staging import BROADCAST_ROWS, small
 
 
-def choose(patterns: DataFrame, sets: DataFrame, rows: int = BROADCAST_ROWS) -> str:
-    return "broadcast" if small(sets, rows) or small(patterns, rows) else "anchor"
+def choose(patterns: DataFrame, sets: DataFrame, rows: int = BROADCAST_ROWS, n_patterns: int | None = None, n_sets: int | None = None) -> str:
+    """Which way to take. Known counts cost nothing; the staged patterns are checked before the sets, which may be a plan."""
+    if (n_patterns <= rows) if n_patterns is not None else small(patterns, rows):
+        return "broadcast patterns"
+    if (n_sets <= rows) if n_sets is not None else small(sets, rows):
+        return "broadcast sets"
+    return "anchor"
 
 
-def containment_join(patterns: DataFrame, sets: DataFrame, n: int, strategy: str = "auto") -> DataFrame:
-    """(mask, row, weight) for each set and each pattern that contains it."""
+def containment_join(patterns: DataFrame, sets: DataFrame, n: int, strategy: str = "auto", n_patterns: int | None = None, n_sets: int | None = None) -> DataFrame:
+    """(mask, row, weight) for each set and each pattern that contains it, with any further columns of the sets."""
     own = patterns.select(F.col("mask").alias("row"), "weight")
     held = bits.contains(F.col("row"), F.col("mask"))
-    if strategy == "auto":
-        strategy = choose(patterns, sets)
-    if strategy == "broadcast":
-        side = sets if small(sets) else None
-        return own.join(F.broadcast(sets), held) if side is not None else sets.join(F.broadcast(own), held)
+    if strategy in ("auto", "broadcast"):
+        strategy = choose(patterns, sets, n_patterns=n_patterns, n_sets=n_sets)
+    if strategy == "broadcast patterns":
+        return sets.join(F.broadcast(own), held)
+    if strategy == "broadcast sets":
+        return own.join(F.broadcast(sets), held)
     frequency = {r["b"]: r["n"] for r in own.select(F.explode(bits.single_bits(F.col("row"), n)).alias("b"), "weight").groupBy("b").agg(F.sum("weight").alias("n")).collect()}  # at most n rows
     order = sorted((1 << p for p in range(n)), key=lambda b: (frequency.get(b, 0), b))
     anchor = F.coalesce(*[F.when(F.col("mask").bitwiseAND(F.lit(b)) != 0, F.lit(b)) for b in order], F.lit(0)).cast("long")
     keyed = sets.withColumn("anchor", anchor)
     spread = own.withColumn("anchor", F.explode(F.concat(F.array(F.lit(0).cast("long")), bits.single_bits(F.col("row"), n))))
-    return spread.join(keyed, "anchor").where(held).select("mask", "row", "weight")
+    return spread.join(keyed, "anchor").where(held).drop("anchor")

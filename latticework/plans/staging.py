@@ -24,15 +24,21 @@ def staged(df: DataFrame) -> DataFrame:
 LOCAL_ROWS = 50_000
 
 
-def held(df: DataFrame, most: int) -> DataFrame:
-    """``staged``, for a frame proven to have at most ``most`` rows: a few rows become a local relation.
+def counted(df: DataFrame, most: int) -> tuple[DataFrame, int]:
+    """``staged`` with its row count, for a frame proven to have at most ``most`` rows: a few rows become a local relation.
 
-    Loops over tiny levels then cost a job instead of a checkpoint each; larger ones
-    never reach the driver.
+    Loops over tiny levels then cost one job instead of a checkpoint and a count each;
+    larger ones never reach the driver.
     """
     if most > LOCAL_ROWS:
-        return staged(df)
-    return df.sparkSession.createDataFrame(df.toArrow())
+        kept = staged(df)
+        return kept, kept.count()
+    rows = df.toArrow()
+    return df.sparkSession.createDataFrame(rows), rows.num_rows
+
+
+def held(df: DataFrame, most: int) -> DataFrame:
+    return counted(df, most)[0]
 
 
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
