@@ -65,5 +65,26 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
 
 
+#: Every window as text; a window that also starts earlier covers its words.
+SUBSTRING_SQL = r"""
+WITH d AS MATERIALIZED (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+starts AS (SELECT doc_id, w, unnest(range(1, len(w) - 18)) AS pos FROM d),
+later AS (SELECT doc_id, pos FROM (SELECT doc_id, pos, row_number() OVER (PARTITION BY array_to_string(w[pos : pos + 19], ' ') ORDER BY doc_id, pos) AS nth FROM starts) WHERE nth > 1),
+gone AS MATERIALIZED (SELECT DISTINCT doc_id, unnest(range(pos, pos + 20)) AS pos FROM later),
+words AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS pos FROM d),
+kept AS (SELECT doc_id, string_agg(word, ' ' ORDER BY pos) AS t FROM words ANTI JOIN gone USING (doc_id, pos) GROUP BY doc_id),
+lost AS (SELECT doc_id, count(*) AS n FROM gone GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM d LEFT JOIN lost USING (doc_id) LEFT JOIN kept USING (doc_id)
+"""
+
+#: The given conversations hold no tool calls, so every record is a plain one; tests cover linking.
+RECORDS_SQL = """
+SELECT CAST(conv_id AS BIGINT) AS conv_id, CAST(turn AS BIGINT) AS place, CAST(0 AS INT) AS level, CAST(0 AS INT) AS step, CAST(turn AS BIGINT) AS turn, 'plain' AS kind, CAST(NULL AS VARCHAR) AS call_id, 'ok' AS status,
+'{' || CASE WHEN text IS NULL THEN '' ELSE '"content":' || CAST(to_json(text) AS VARCHAR) || ',' END || '"role":' || CAST(to_json(coalesce(role, 'user')) AS VARCHAR) || '}' AS json FROM conversations
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """SQL of the operators that it can express; tests hold the others against brute force."""
+    return {"op1_substring_dedup": SUBSTRING_SQL, "op10_tool_call_linking": RECORDS_SQL}
