@@ -128,3 +128,24 @@ def test_stream_state_equals_batch(spark, tmp_path):
     query.awaitTermination()
     last = max(int(p.name) for p in (tmp_path / "state").iterdir() if p.name.isdigit())
     assert rows(spark.read.parquet(str(tmp_path / "state" / str(last))), "intent", "support_cnt") == rows(C.intersection_fixpoint(ctx), "intent", "support_cnt")
+
+
+def test_ways_of_the_containment_join_agree(spark):
+    from latticework.plans.planner import containment_join
+
+    ctx = example(spark, "ten")
+    sets = V.all_sets(ctx).withColumn("tag", F.col("mask") % 3)
+    found = [rows(containment_join(ctx.patterns, sets, ctx.n, way), "mask", "row", "weight", "tag") for way in ("broadcast patterns", "broadcast sets", "anchor")]
+    assert found[0] == found[1] == found[2] and found[0]
+    assert rows(K.mine_keys(ctx, 0.2, strategy="anchor").keys) == rows(K.mine_keys(ctx, 0.2).keys)
+
+
+def test_levels_beyond_the_local_bound_are_staged(spark, monkeypatch):
+    from latticework.plans import staging
+
+    ctx = example(spark, "planets")
+    local = K.mine_keys(ctx)
+    want, trace = rows(local.keys), rows(local.trace)
+    monkeypatch.setattr(staging, "LOCAL_ROWS", 0)
+    staged = K.mine_keys(ctx)
+    assert rows(staged.keys) == want and rows(staged.trace) == trace
