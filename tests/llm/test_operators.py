@@ -270,7 +270,9 @@ def page(body, head=""):
     return f"<html><head><title>t</title>{head}</head><body>{body}</body></html>"
 
 
-def test_html(spark):
+@pytest.mark.parametrize("share", [html_extract.LARGE_SHARE, 1.0])
+def test_html(spark, monkeypatch, share):
+    monkeypatch.setattr(html_extract, "LARGE_SHARE", share)  # hosts with many salts, and with one
     rows = [
         (1, "http://h.example/a", page("<nav>menu</nav><article><h1>A &amp; B</h1><p>one\n two<p><b>three</b> four<script>var x='</p>';</script></article><footer>f</footer>")),
         (2, None, None),
