@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from latticework.functions import bits
 from latticework.operators.concepts import intersection_fixpoint
 from latticework.operators.context import Context
 from latticework.operators.derive import close_many
+from latticework.plans.staging import broadcast_if_small, staged
 
 
 def fan(ctx: Context) -> DataFrame:
@@ -59,22 +61,30 @@ def check_sup_preserving(ctx: Context, concepts: DataFrame, outer: list[str], in
     return wrong.select(F.lit(1)).unionAll(clash.select(F.lit(1))).agg(F.count(F.lit(1)).alias("violations"))
 
 
-def nested_view(ctx: Context, outer: list[str], inner: list[str], minsupp: float | tuple[int, int] = 0) -> DataFrame:
-    """(outer, inner, realised, closure, support_cnt): every node of the product of both views.
+def nested_levels(ctx: Context, *views: list[str], minsupp: float | tuple[int, int] = 0) -> DataFrame:
+    """(view1, ..., viewk, realised, closure, support_cnt): every node of the product of k views, outermost first.
 
-    A node is realised if the union of its two intents restricts back to itself, i.e. the
-    pair comes from a concept; the closure is the largest concept at or below it.
+    A node is realised if the union of its intents restricts back to itself in every view,
+    i.e. it comes from a concept; the closure is the largest concept at or below it.
     """
-    a, b = part_mask(ctx, outer), part_mask(ctx, inner)
+    masks = [part_mask(ctx, v) for v in views]
     least = ctx.threshold(minsupp)
-    views = [intersection_fixpoint(Context(ctx.rows.select("obj", F.col("mask").bitwiseAND(F.lit(m).cast("long")).alias("mask")), ctx.attrs)).where(F.col("support_cnt") >= least) for m in (a, b)]
-    # A view without an object that has all its columns still has its bottom: close within the view.
-    one, two = (v.select(F.col("intent").bitwiseAND(F.lit(m).cast("long")).alias(name)).distinct() for v, m, name in zip(views, (a, b), ("outer", "inner"), strict=True))
-    nodes = one.join(F.broadcast(two)).withColumn("mask", F.col("outer").bitwiseOR(F.col("inner")))  # two small lattices by intent
-    closed = close_many(ctx, nodes)
-    whole = nodes.join(closed, "mask")
-    fits = (F.col("closure").bitwiseAND(F.lit(a).cast("long")) == F.col("outer")) & (F.col("closure").bitwiseAND(F.lit(b).cast("long")) == F.col("inner"))
-    return whole.select("outer", "inner", fits.alias("realised"), "closure", "support_cnt").where(F.col("support_cnt") >= least)
+    nodes, names = None, [f"view{i}" for i in range(1, len(views) + 1)]
+    for name, m in zip(names, masks, strict=True):
+        within = F.lit(m).cast("long")
+        lattice = intersection_fixpoint(Context(ctx.rows.select("obj", F.col("mask").bitwiseAND(within).alias("mask")), ctx.attrs)).where(F.col("support_cnt") >= least)
+        # A view without an object that has all its columns still has its bottom: close within the view.
+        own = lattice.select(F.col("intent").bitwiseAND(within).alias(name)).distinct()
+        nodes = own if nodes is None else nodes.join(broadcast_if_small(staged(own)))  # the product, by intent
+    whole = nodes.withColumn("mask", reduce(Column.bitwiseOR, [F.col(x) for x in names]))
+    whole = whole.join(close_many(ctx, whole), "mask")
+    fits = reduce(Column.__and__, [F.col("closure").bitwiseAND(F.lit(m).cast("long")) == F.col(x) for x, m in zip(names, masks, strict=True)])
+    return whole.select(*names, fits.alias("realised"), "closure", "support_cnt").where(F.col("support_cnt") >= least)
+
+
+def nested_view(ctx: Context, outer: list[str], inner: list[str], minsupp: float | tuple[int, int] = 0) -> DataFrame:
+    """(outer, inner, realised, closure, support_cnt): ``nested_levels`` of two views."""
+    return nested_levels(ctx, outer, inner, minsupp=minsupp).withColumnsRenamed({"view1": "outer", "view2": "inner"})
 
 
 def nested_implications(ctx: Context, nested: DataFrame) -> DataFrame:

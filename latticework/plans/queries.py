@@ -196,6 +196,21 @@ _add("nested_view_documents", *_nested("documents", ["lang"], ["chars"]))
 _add("nested_view_pages", *_nested("pages", ["url"], ["html"]))
 _run, _sqltext = _nested("documents", ["lang"], ["chars"])
 _add("nested_implications_documents", lambda s, d, r=_run: D.nested_implications(context(s, d, "documents"), r(s, d)), f'SELECT DISTINCT "outer" | "inner" AS premise, closure & ~("outer" | "inner") AS conclusion, support_cnt FROM ({_sqltext}) WHERE NOT realised')
+
+
+def _three_views() -> tuple[Query, str]:
+    """Toxicity, then quality, then length, each nested in the one before."""
+    spec, levels = SPECS["documents"], ["toxic", "quality", "chars"]
+    masks = [sum(1 << (spec.n - i) for i, (_, src, _) in enumerate(spec.attrs, 1) if src == level) for level in levels]
+    views = ", ".join(f"v{i}(m) AS (SELECT CAST({m} AS BIGINT) UNION SELECT v{i}.m & p.mask FROM v{i}, p)" for i, m in enumerate(masks, 1))
+    union = "(v1.m | v2.m | v3.m)"
+    fits = " AND ".join(f"(closure & {m}) = view{i}" for i, m in enumerate(masks, 1))
+    sql = f"WITH RECURSIVE {patterns_cte('documents')}, {views}, g AS MATERIALIZED (SELECT v1.m AS view1, v2.m AS view2, v3.m AS view3, {closure_of(union, _full('documents'))} AS closure, {support_of(union)} AS support_cnt FROM v1, v2, v3) SELECT view1, view2, view3, {fits} AS realised, closure, support_cnt FROM g"
+    names = [[a for a, src, _ in spec.attrs if src == level] for level in levels]
+    return (lambda s, d: D.nested_levels(context(s, d, "documents"), *names)), sql
+
+
+_add("diagnosis_like_documents", *_three_views())
 _add("embedding_check_customer", lambda s, d: D.check_sup_preserving((c := context(s, d, "customer")), staged(C.intersection_fixpoint(c)), c.attrs[:5], c.attrs[5:]), "SELECT CAST(0 AS BIGINT) AS violations")
 
 
