@@ -211,6 +211,7 @@ def _three_views() -> tuple[Query, str]:
 
 
 _add("diagnosis_like_documents", *_three_views())
+_add("basis_report_sparse_brands", lambda s, d: Q.basis_report(context(s, d, "basket_brands"), 0.005, [0.9, 0.7, 0.5, 0.3, 0.1]))
 _add("embedding_check_customer", lambda s, d: D.check_sup_preserving((c := context(s, d, "customer")), staged(C.intersection_fixpoint(c)), c.attrs[:5], c.attrs[5:]), "SELECT CAST(0 AS BIGINT) AS violations")
 
 
