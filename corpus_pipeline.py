@@ -22,7 +22,7 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each SimHash component: its smallest doc_id (rows without one all stay)."""
+    """One document of each component of similar texts: its smallest doc_id (rows without one all stay)."""
     return simhash.keep_one(docs)
 
 
@@ -43,7 +43,7 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [
     ("quality_rules", keep_good),
-    ("simhash_near_dedup", drop_near_duplicates),
+    ("shingle_near_dedup", drop_near_duplicates),
     ("benchmark_decontamination", drop_contaminated),
     ("pii_pseudonyms", pseudonymise),
     ("best_fit_packing", pack),

@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 
 from latticework.llm.common import slices, staged
 from latticework.llm.components import components
+from latticework.llm.shingle_sets import LOWER, SHARE, WIDTH, similar_texts
 
 SHINGLE = 3
 THRESHOLD = 2
@@ -39,10 +40,6 @@ SEED = 42
 #: Fingerprints at one anchor beyond which its comparison is spread over the cluster.
 HOT = 20_000
 
-#: Lower case for A-Z only.
-LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
-
-
 def fingerprint(text: bytes, width: int = SHINGLE) -> int:
     """The 64-bit fingerprint: each bit is the strict majority over the shingles' hashes."""
     from xxhash import xxh64_intdigest
@@ -235,14 +232,18 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, hot: int = HOT) -> Da
     return prints.join(class_of, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, width: int = SHINGLE, hot: int = HOT) -> DataFrame:
-    """One document of each component, that of the smallest ``doc_id``, with all its columns.
+def keep_one(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] = SHARE) -> DataFrame:
+    """One document of each group of similar texts, that of the smallest ``doc_id``, with all its columns.
 
-    Rows with a null ``doc_id`` all stay. Repeated rows of one ``doc_id`` stay once:
-    the one of the smallest text hash.
+    Groups are the components of the links of ``shingle_sets``, as a distance in bits
+    cannot reach a similarity. Rows with a null ``doc_id`` all stay. Repeated rows of
+    one ``doc_id`` stay once: the one of the smallest text hash.
     """
-    found = near_duplicates(docs, width, hot)
-    lost = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_lost")).distinct()
+    known = docs.where("doc_id is not null")
+    rows = known.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("vertex"))
+    placed = staged(rows.join(similar_texts(known, width, share), "vertex", "left").select("doc_id", F.coalesce("component", "vertex").alias("class")))
+    first = placed.groupBy("class").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1").select("class", "first")
+    lost = placed.join(first, "class").where("doc_id <> first").select(F.col("doc_id").alias("_lost")).distinct()
     left = docs.join(lost, F.col("doc_id").cast("long") == lost["_lost"], "left_anti")
     # Only ids that occur several times are compared row by row.
     many = left.where("doc_id is not null").groupBy(F.col("doc_id").alias("_many")).count().where("count > 1")

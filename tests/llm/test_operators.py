@@ -185,6 +185,38 @@ def test_simhash_rows(spark):
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
+def edited(rng, text, n):
+    words = text.split()
+    for at in rng.sample(range(len(words)), n):
+        words[at] = f"edit{rng.randint(0, 9999)}"
+    return " ".join(words)
+
+
+def test_keep_one_by_similarity(spark):
+    """Components of 5-word Jaccard >= 0.8 against all pairs; most links are beyond two bits."""
+    rng = random.Random(5)
+    shared = " ".join(f"s{rng.randint(0, 99)}" for _ in range(60))
+    rows = []
+    for _ in range(12):
+        base = shared + " " + " ".join(rng.choice(WORDS) + str(rng.randint(0, 999)) for _ in range(rng.randint(0, 200)))
+        rows += [edited(rng, base, rng.choice([0, 1, 2, 3, 5, 9])) for _ in range(8)]
+    rows += ["a b", "A  b", "b a", "", " ", "one two three four five six"]
+    rng.shuffle(rows)
+    sets = []
+    for text in rows:
+        w = text.lower().split()
+        sets.append({" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+    near = lambda a, b: not a | b or len(a & b) / len(a | b) >= 0.8
+    least = list(range(len(rows)))
+    pairs = [(i, j) for j in range(len(rows)) for i in range(j) if near(sets[i], sets[j])]
+    for _ in rows:
+        for i, j in pairs:
+            least[i] = least[j] = min(least[i], least[j])
+    assert sum(bin(simhash.fingerprint(rows[i].encode()) ^ simhash.fingerprint(rows[j].encode())).count("1") > 2 for i, j in pairs) > len(pairs) / 3
+    docs = spark.createDataFrame([(i, t, None, None, None, None) for i, t in enumerate(rows)], SCHEMA)
+    assert sorted(r[0] for r in simhash.keep_one(docs).select("doc_id").collect()) == sorted(set(least))
+
+
 def test_quality_base_counts(spark):
     docs = corpus(spark)
     got = {r["doc_id"]: r for r in quality.assess(docs).collect()}
