@@ -236,23 +236,25 @@ def keep_one(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] = SHARE
     """One document of each group of similar texts, that of the smallest ``doc_id``, with all its columns.
 
     Groups are the components of the links of ``shingle_sets``, as a distance in bits
-    cannot reach a similarity. Rows with a null ``doc_id`` all stay. Repeated rows of
-    one ``doc_id`` stay once: the one of the smallest text hash.
+    cannot reach a similarity. Rows with a null ``doc_id`` all stay. A row is its
+    ``doc_id`` and text hash: rows of one ``doc_id`` with unlike texts all stay; of
+    similar ones the smallest text hash stays, once.
     """
+    text_hash = F.xxhash64(F.coalesce("text", F.lit("")))
     known = docs.where("doc_id is not null")
-    rows = known.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("vertex"))
-    placed = staged(rows.join(similar_texts(known, width, share), "vertex", "left").select("doc_id", F.coalesce("component", "vertex").alias("class")))
-    first = placed.groupBy("class").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1").select("class", "first")
-    lost = placed.join(first, "class").where("doc_id <> first").select(F.col("doc_id").alias("_lost")).distinct()
-    left = docs.join(lost, F.col("doc_id").cast("long") == lost["_lost"], "left_anti")
-    # Only ids that occur several times are compared row by row.
-    many = left.where("doc_id is not null").groupBy(F.col("doc_id").alias("_many")).count().where("count > 1")
+    rows = known.select(F.col("doc_id").cast("long").alias("doc_id"), text_hash.alias("vertex"))
+    placed = staged(rows.join(similar_texts(known, width, share), "vertex", "left").select("doc_id", "vertex", F.coalesce("component", "vertex").alias("class")))
+    first = placed.groupBy("class").agg(F.min(F.struct("doc_id", "vertex")).alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1").select("class", "first")
+    lost = placed.join(first, "class").where("doc_id <> first.doc_id or vertex <> first.vertex").select(F.col("doc_id").alias("_lost"), F.col("vertex").alias("_text")).distinct()
+    left = docs.join(lost, (F.col("doc_id").cast("long") == lost["_lost"]) & (text_hash == lost["_text"]), "left_anti")
+    # Only equal rows that occur several times are numbered.
+    many = placed.groupBy(F.col("doc_id").alias("_many"), F.col("vertex").alias("_same")).count().where("count > 1")
     if many.isEmpty():
         return left
-    kept = left.join(many, F.col("doc_id") == many["_many"], "left_anti")
-    repeated = left.join(many.select("_many"), F.col("doc_id") == many["_many"], "left_semi")
-    first = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    return kept.unionByName(repeated.withColumn("_nth", F.row_number().over(first)).where("_nth = 1").drop("_nth"))
+    repeats = (F.col("doc_id").cast("long") == many["_many"]) & (text_hash == many["_same"])
+    kept, repeated = left.join(many, repeats, "left_anti"), left.join(many, repeats, "left_semi")
+    nth = Window.partitionBy("doc_id", text_hash).orderBy(F.xxhash64("text"))
+    return kept.unionByName(repeated.withColumn("_nth", F.row_number().over(nth)).where("_nth = 1").drop("_nth"))
 
 
 def digest(result: DataFrame) -> DataFrame:

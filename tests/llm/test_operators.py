@@ -217,6 +217,16 @@ def test_keep_one_by_similarity(spark):
     assert sorted(r[0] for r in simhash.keep_one(docs).select("doc_id").collect()) == sorted(set(least))
 
 
+def test_keep_one_by_row(spark):
+    """Rows of one id with unlike texts are judged apart; equal and similar ones stay once."""
+    base = " ".join(f"w{i}" for i in range(100))
+    own = "another text of some seven own words"
+    texts = [(1, base), (2, base + " more"), (2, own), (2, own), (3, "x y z"), (3, "p q r"), (None, base)]
+    docs = spark.createDataFrame([(i, t, None, None, None, None) for i, t in texts], SCHEMA)
+    got = [(r["doc_id"], r["text"]) for r in simhash.keep_one(docs).select("doc_id", "text").collect()]
+    assert sorted(got, key=str) == sorted([(1, base), (2, own), (3, "x y z"), (3, "p q r"), (None, base)], key=str)
+
+
 def test_quality_base_counts(spark):
     docs = corpus(spark)
     got = {r["doc_id"]: r for r in quality.assess(docs).collect()}
