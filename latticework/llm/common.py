@@ -15,18 +15,39 @@ MASK64 = (1 << 64) - 1
 
 
 def staged(df: DataFrame) -> DataFrame:
-    """Cut the lineage: write ``df`` once to the shared checkpoint folder and read it from there.
-
-    The folder is the session's ``spark.checkpoint.dir``; only a session without
-    one (tests) gets a local folder.
-    """
+    """Cut the lineage: write ``df`` once to the shared checkpoint folder and read it from there."""
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        folder = sc.getConf().get("spark.checkpoint.dir", None) or df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
+        sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The session's ``spark.checkpoint.dir``; only a local master without one (tests) gets a temporary folder."""
+    sc = spark.sparkContext
+    folder = sc.getConf().get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return folder or tempfile.mkdtemp(prefix="checkpoints-")
+
+
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """``names``, each with underscores added until no column of ``df`` is called so in any case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def text_bytes(df: DataFrame, text: str = "text") -> int:
+    """The bytes of all texts: one scan of one column, no exchange."""
+    return int(df.agg(F.coalesce(F.sum(F.octet_length(F.col(text)).cast("long")), F.lit(0))).first()[0])
+
+
 def plan_bytes(df: DataFrame, text: str = "text") -> int:
     """Catalyst's size estimate of ``df`` in bytes (file sizes for a scan; no job runs).
 
@@ -35,7 +56,7 @@ def plan_bytes(df: DataFrame, text: str = "text") -> int:
     known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     if known < 1 << 56:
         return known
-    return int(df.agg(F.coalesce(F.sum(F.octet_length(text)), F.lit(0))).first()[0])
+    return text_bytes(df, text)
 
 
 def power_of_two(n: float, low: int, high: int) -> int:

@@ -9,8 +9,7 @@ alignment. So nothing within the budget is missed, and nothing beyond it is repo
 
 Both sides are compared in lower case with white space runs as one blank. The
 benchmark is the stated query set: it is read in blocks of bounded size, and each
-block scans all documents, so neither an executor nor a task's closure holds more
-than one block.
+block scans all documents with its index broadcast, whose size the block bounds.
 
 Defined cases: null texts are empty; items shorter than ``Q`` characters are no
 evidence and match nothing; items with equal texts are each reported; a null
@@ -25,10 +24,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import Rolling, mix, slices
+from latticework.llm.common import Rolling, fresh, mix, slices
 
 Q = 8
 EDIT_RATE = 0.10
@@ -117,6 +117,28 @@ def align(item: np.ndarray, text: np.ndarray, most: int, shift: int, band: int)
     return (int(cost[k]), len(item) + shift + k) if cost[k] <= most else None
 
 
+def _begin(item: np.ndarray, text: np.ndarray, finish: int, edits: int) -> int:
+    """Where a stretch begins that ends at ``finish`` and takes ``edits``: the same alignment, read backwards."""
+    m = len(item)
+    low = max(0, finish - m - edits)
+    ahead = text[low:finish][::-1]
+    # Backwards the stretch starts at place 0, so that only diagonals within the edits matter.
+    far = m + 2 * edits + 2
+    d = np.arange(-edits, edits + 1)
+    cost = np.where(d >= 0, d, far)
+    for i, c in enumerate(item[::-1].tolist(), 1):
+        j = i + d
+        inside = (j >= 1) & (j <= len(ahead))
+        same = np.zeros(len(d), bool)
+        same[inside] = ahead[j[inside] - 1] == c
+        best = np.minimum(np.where(inside, cost + ~same, far), np.r_[cost[1:], far] + 1)
+        best = np.where((j >= 0) & (j <= len(ahead)), best, far)
+        cost = np.minimum(far, np.minimum.accumulate(best - d) + d)
+        cost = np.where((j >= 0) & (j <= len(ahead)), cost, far)
+    fits = np.flatnonzero(cost <= edits)
+    return finish - (m + int(d[fits[np.abs(d[fits]).argmin()]]))
+
+
 def find(chars: np.ndarray, doc_of: np.ndarray, starts: np.ndarray, index: Index, rolling: Rolling) -> list[tuple[int, int, int, int, int]]:
     """(document, item, begin, finish, edits) over several documents laid out one after another."""
     at, item, place = index.hits(chars, rolling)
@@ -153,7 +175,7 @@ def find(chars: np.ndarray, doc_of: np.ndarray, starts: np.ndarray, index: Index
         got = align(index.chars[it], text, int(index.edits[it]), low - w + 1, 4 * w)
         if got:
             edits, finish = got
-            found.setdefault((d, it), []).append((edits, max(0, finish - m), finish))
+            found.setdefault((d, it), []).append((edits, _begin(index.chars[it], text, finish, edits), finish))
     out = []
     for (d, it), regions in found.items():
         taken: list[tuple[int, int]] = []
@@ -172,9 +194,9 @@ def _found(index: Index, rolling: Rolling, raw: list) -> list[tuple[int, int, in
     return find(chars, np.repeat(np.arange(len(texts)), np.diff(starts)), starts, index, rolling)
 
 
-def _scan(index: Index):
+def _scan(shared: Broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rolling = Rolling(0x9E3779B97F4A7C15)
+        rolling, index = Rolling(0x9E3779B97F4A7C15), shared.value
         for batch in batches:
             for part in slices(batch, "text", 1 << 20):
                 ids = part.column("doc_id").to_pylist()
@@ -186,12 +208,12 @@ def _scan(index: Index):
     return run
 
 
-def _clean(index: Index):
+def _clean(shared: Broadcast, raw: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rolling = Rolling(0x9E3779B97F4A7C15)
+        rolling, index = Rolling(0x9E3779B97F4A7C15), shared.value
         for batch in batches:
-            for part in slices(batch, "_raw", 1 << 20):
-                bad = {d for d, *_ in _found(index, rolling, part.column("_raw").to_pylist())}
+            for part in slices(batch, raw, 1 << 20):
+                bad = {d for d, *_ in _found(index, rolling, part.column(raw).to_pylist())}
                 yield part.select(part.schema.names[:-1]).filter(pa.array([i not in bad for i in range(part.num_rows)]))
 
     return run
@@ -213,22 +235,23 @@ def blocks(benchmark: DataFrame, most: int = BLOCK_CHARS) -> Iterator[list[tuple
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> DataFrame:
-    """Every benchmark item found in every document: where it ends in the normalised text, its length before, and the edits."""
+    """Every benchmark item found in every document: where it begins and ends in the normalised text, and the edits."""
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"))
     out = None
     for block in blocks(benchmark):
         index = Index(block, Q, rate)
         if index.ids:
-            found = rows.mapInArrow(_scan(index), MATCHES)
+            found = rows.mapInArrow(_scan(docs.sparkSession.sparkContext.broadcast(index)), MATCHES)
             out = found if out is None else out.unionAll(found)
     return out if out is not None else docs.sparkSession.createDataFrame([], MATCHES)
 
 
 def drop_matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> DataFrame:
     """The documents in which no benchmark item was found, with all their columns; filtered where they are read."""
-    out = docs
+    out, (raw,) = docs, fresh(docs, "_raw")
     for block in blocks(benchmark):
         index = Index(block, Q, rate)
         if index.ids:
-            out = out.select("*", F.col("text").cast("binary").alias("_raw")).mapInArrow(_clean(index), docs.schema)
+            shared = docs.sparkSession.sparkContext.broadcast(index)
+            out = out.select("*", F.col("text").cast("binary").alias(raw)).mapInArrow(_clean(shared, raw), docs.schema)
     return out

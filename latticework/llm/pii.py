@@ -4,12 +4,21 @@ Matches of one pattern (addresses, cards, phone numbers, IPs, dates, secrets) ar
 validated, then permuted by a keyed balanced Feistel network within their own format:
 a card number stays a valid card number, an IP an IP, a date a date. Equal values get
 equal pseudonyms in every document, as the permutation depends on key and kind alone,
-and two values never share one. Nothing is dropped: text between matches, and
+and two values never share one. Letters keep their case, so spellings that differ in case have
+pseudonyms that differ in case (a secret of letters and digits is all lower or all upper case).
+Whoever holds the key can undo a permutation: it is an argument without default; the
+registered queries read the session's ``spark.latticework.pseudonym.key`` and draw a random
+one for the application where it is unset.
+
+Nothing is dropped: text between matches, and
 matches that fail their check (a card number without a valid check digit, an octet
-over 255, a day that no month has), stay as they are.
+over 255, a day that no month has), stay as they are. The patterns follow the formats' own limits:
+an address has at most 64 characters before the @ and 252 of a domain, a card 13 to 19 digits, a
+secret 32 to 64 hexadecimal digits; what is longer is another thing and stays.
 
 A Feistel round adds, symbol by symbol modulo the alphabet's size, a stream drawn from
-the SHA-512 of key, kind, round and the other half. A date is a day number of the two
+the SHA-512 of key, kind, round and the other half; a single symbol, which has no halves, is
+looked up in a keyed permutation of the alphabet. A date is a day number of the two
 centuries from 1900, 73,048 = 184 * 397 days (the very last one stays), whose two
 mixed-radix digits are the halves.
 
@@ -20,17 +29,20 @@ get equal results; an empty table gives no rows.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+import hashlib
+import secrets
+from functools import cache
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ROUNDS = 8
-DEFAULT_KEY = "corpus-pseudonyms-1"
 HIGH, LOW = 184, 397
 
 # The patterns, each with one capturing group, tried in this order.
 PATTERNS = {
     "email": r"((?<![\w.+-])[A-Za-z0-9][\w.+-]{0,63}+@[A-Za-z0-9](?:[A-Za-z0-9.-]{0,250}[A-Za-z0-9])?\.[A-Za-z]{2,24}(?![\w-]))",
-    "secret": r"((?<![0-9A-Za-z])[0-9a-f]{32,64}(?![0-9A-Za-z]))",
+    "secret": r"((?<![0-9A-Za-z])(?:[0-9a-f]{32,64}|[0-9A-F]{32,64})(?![0-9A-Za-z]))",
     "date": r"((?<![\d-])(?:19|20)\d\d-(?:0[1-9]|1[0-2])-(?:0[1-9]|[12]\d|3[01])(?![\d-]))",
     "ip": r"((?<![\d.])(?:\d{1,3}\.){3}\d{1,3}(?!\.?\d))",
     "phone": r"(\+\d{1,3} ?\(\d{2,4}\) ?\d{3}[ -]?\d{4}(?!\d)|(?<!\d)\+\d{1,3}(?:[ -]?\d{2,4}){2,4}(?!\d))",
@@ -60,10 +72,14 @@ def feistel(symbols: Column, radix: int, key: str, kind: str) -> Column:
         add = _stream(key, kind, i, s["b"], F.size(s["a"]), radix)
         return F.struct(s["b"].alias("a"), F.zip_with(s["a"], add, lambda x, y: ((x + y) % radix).cast("int")).alias("b"))
 
+    by_key = sorted(range(radix), key=lambda i: hashlib.sha512(f"{key}|{kind}|single|{i}".encode()).digest())
+    single = F.array(*(F.lit(i) for i in by_key))
+
     def rounds(v: Column) -> Column:
         cut = F.floor(F.size(v) / 2).cast("int")
         start = F.struct(F.slice(v, F.lit(1), cut).alias("a"), F.slice(v, cut + 1, F.size(v) - cut).alias("b"))
-        return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), start, step, lambda s: F.concat(s["a"], s["b"]))
+        whole = F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), start, step, lambda s: F.concat(s["a"], s["b"]))
+        return F.when(F.size(v) == 1, F.array(single[v[0]])).otherwise(whole)
 
     return _let(symbols, rounds)
 
@@ -125,12 +141,25 @@ def _phone(text: Column, key: str) -> Column:
     return F.concat(code, _refill(rest, DIGITS, _permuted(rest, DIGITS, key, "phone")))
 
 
+def _case_of(text: Column, like: Column) -> Column:
+    """``text`` with the case of ``like``, character by character."""
+    return F.array_join(F.zip_with(_chars(text), _chars(like), lambda c, old: F.when(old != F.lower(old), F.upper(c)).otherwise(c)), "")
+
+
 def _email(text: Column, key: str) -> Column:
-    """Letters and digits before the @ are permuted as one word over both alphabets' sizes; the domain stays."""
-    local, domain = F.lower(F.substring_index(text, "@", 1)), F.substring_index(text, "@", -1)
+    """The letters and the digits before the @ are permuted, each kind as one word; case and domain stay."""
+    old, domain = F.substring_index(text, "@", 1), F.substring_index(text, "@", -1)
+    local = F.lower(old)
     letters = _refill(local, LETTERS, _permuted(local, LETTERS, key, "email"))
     digits = _permuted(local, DIGITS, key, "email")
-    return F.concat(_refill(letters, DIGITS, digits), F.lit("@"), domain)
+    return F.concat(_case_of(_refill(letters, DIGITS, digits), old), F.lit("@"), domain)
+
+
+def _secret(text: Column, key: str) -> Column:
+    """Hexadecimal digits are permuted in lower case; the same secret in upper case has the same pseudonym in upper case."""
+    low = F.lower(text)
+    swapped = F.array_join(_permuted(low, HEXADECIMAL, key, "secret"), "")
+    return F.when(text == low, swapped).otherwise(F.upper(swapped))
 
 
 def _date(text: Column, key: str) -> Column:
@@ -151,12 +180,22 @@ def _date(text: Column, key: str) -> Column:
     return F.coalesce(_let(F.datediff(F.try_to_date(text), epoch), swap), text)
 
 
-def pseudonym(match: Column, key: str = DEFAULT_KEY) -> Column:
+@cache
+def _random_key(application: str) -> str:
+    return secrets.token_hex(32)
+
+
+def session_key(spark: SparkSession) -> str:
+    """The session's key; without one a random key of this application, so that its outputs stay linked."""
+    return spark.conf.get("spark.latticework.pseudonym.key", None) or _random_key(spark.sparkContext.applicationId)
+
+
+def pseudonym(match: Column, key: str) -> Column:
     """The pseudonym of one matched value."""
     whole = lambda kind: match.rlike(f"^(?:{PATTERNS[kind]})$")
     return (
         F.when(whole("email"), _email(match, key))
-        .when(whole("secret"), _refill(match, HEXADECIMAL, _permuted(match, HEXADECIMAL, key, "secret")))
+        .when(whole("secret"), _secret(match, key))
         .when(whole("date"), _date(match, key))
         .when(whole("ip"), _ip(match, key))
         .when(whole("phone"), _phone(match, key))
@@ -164,7 +203,7 @@ def pseudonym(match: Column, key: str = DEFAULT_KEY) -> Column:
     )
 
 
-def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     """``docs`` with every personal value of ``text`` replaced by its pseudonym."""
     own = F.col(f"`{text}`")
     found = F.regexp_extract_all(own, F.lit(ANY), F.lit(0))
@@ -174,7 +213,7 @@ def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") ->
     return docs.withColumn(text, F.when(own.rlike("[0-9@]"), rebuilt).otherwise(own))
 
 
-def report(docs: DataFrame, key: str = DEFAULT_KEY) -> DataFrame:
+def report(docs: DataFrame, key: str) -> DataFrame:
     """(doc_id, text, n_found): the texts with pseudonyms, and how many values matched."""
     count = F.coalesce(F.size(F.regexp_extract_all("text", F.lit(ANY), F.lit(0))), F.lit(0))
     return pseudonymise(docs.select(F.col("doc_id").cast("long"), "text", F.when(F.col("text").rlike("[0-9@]"), count).otherwise(0).alias("n_found")), key)

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import slices, staged, window_hashes, word_hashes
+from latticework.llm.common import fresh, slices, staged, window_hashes, word_hashes
 
 #: Frequent function words of each reference language (fixed values).
 COMMON_WORDS = {
@@ -75,8 +75,8 @@ def repeat_words(words: np.ndarray, counts: np.ndarray, width: int = REPEAT_WIND
     return out
 
 
-def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, pa.RecordBatch]]:
-    """Slices of the batches (columns doc_id, lang, row_key, text first) with their features."""
+def _measured(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[tuple[pa.RecordBatch, pa.RecordBatch]]:
+    """Slices of the batches with their features; ``names``: the columns of doc_id, lang, row key and text."""
     forms = [w.encode() for w in VOCABULARY] + [w.capitalize().encode() for w in VOCABULARY]
     known, _ = word_hashes([b" ".join(forms)])
     by = np.argsort(known)
@@ -101,23 +101,26 @@ def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatc
         return pa.RecordBatch.from_arrays(columns, names=["doc_id", "lang", "row_key", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "chars", "common"])
 
     for batch in batches:
-        for part in slices(batch, "_raw", 2 << 20):
-            ids, langs, keys, texts = (part.column(n).to_pylist() for n in ("_id", "_lang", "_key", "_raw"))
+        for part in slices(batch, names[-1], 2 << 20):
+            ids, langs, keys, texts = (part.column(n).to_pylist() for n in names)
             yield part, block(ids, langs, keys, [t or b"" for t in texts])
 
 
-def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    return (found for _, found in _measured(batches))
+INPUTS = ["_id", "_lang", "_key", "_raw"]
+
 
+def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    return (found for _, found in _measured(batches, INPUTS))
 
 
 def features(docs: DataFrame) -> DataFrame:
     """Base counts and both histograms of every row."""
-    return docs.select(*_inputs()).mapInArrow(_features, _FEATURES)
+    return docs.select(*_inputs(INPUTS)).mapInArrow(_features, _FEATURES)
 
 
-def _inputs() -> list:
-    return [F.col("doc_id").cast("long").alias("_id"), F.col("lang").cast("string").alias("_lang"), F.xxhash64("doc_id", "text").alias("_key"), F.col("text").cast("binary").alias("_raw")]
+def _inputs(names: list[str]) -> list:
+    own = [F.col("doc_id").cast("long"), F.col("lang").cast("string"), F.xxhash64("doc_id", "text"), F.col("text").cast("binary")]
+    return [c.alias(n) for c, n in zip(own, names, strict=True)]
 
 
 def references(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -167,9 +170,9 @@ def _judge(chars: np.ndarray, common: np.ndarray):
     return run
 
 
-def _filter(chars: np.ndarray, common: np.ndarray):
+def _filter(chars: np.ndarray, common: np.ndarray, names: list[str]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, found in _measured(batches):
+        for part, found in _measured(batches, names):
             yield part.select(part.schema.names[:-4]).filter(pa.array(verdicts(found, chars, common)[1]))
 
     return run
@@ -188,7 +191,8 @@ def keep_good(docs: DataFrame) -> DataFrame:
     Two scans and no exchange of texts: the references are summed first, then every
     row is measured and judged where it is read.
     """
-    return docs.select("*", *_inputs()).mapInArrow(_filter(*references(features(docs))), docs.schema)
+    names = fresh(docs, *INPUTS)
+    return docs.select("*", *_inputs(names)).mapInArrow(_filter(*references(features(docs)), names), docs.schema)
 
 
 def digest(result: DataFrame) -> DataFrame:

@@ -31,7 +31,7 @@ def op5_quality_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii.report(load(spark, sf_dir, "documents"))
+    return pii.report(load(spark, sf_dir, "documents"), pii.session_key(spark))
 
 
 def op7_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,6 +23,7 @@ as often as they occur; extra columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cache
 from itertools import combinations
 
 import numpy as np
@@ -30,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from latticework.llm.common import slices, staged
+from latticework.llm.common import fresh, slices, staged
 from latticework.llm.components import components
 from latticework.llm.shingle_sets import LOWER, SHARE, WIDTH, similar_texts
 
@@ -92,13 +93,10 @@ def _nearest_codeword() -> np.ndarray:
     return table
 
 
+@cache
 def _anchor_table() -> np.ndarray:
-    import builtins
-
-    kept = builtins.__dict__.setdefault("_latticework_codewords", {})
-    if "table" not in kept:
-        kept["table"] = _nearest_codeword()
-    return kept["table"]
+    """The table of this process; workers keep it from task to task."""
+    return _nearest_codeword()
 
 
 def anchors(fps: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -240,21 +238,22 @@ def keep_one(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] = SHARE
     ``doc_id`` and text hash: rows of one ``doc_id`` with unlike texts all stay; of
     similar ones the smallest text hash stays, once.
     """
-    text_hash = F.xxhash64(F.coalesce("text", F.lit("")))
+    lost_id, lost_text, nth_row = fresh(docs, "_lost", "_text", "_nth")
+    own_id, text_hash = F.col("doc_id").cast("long"), F.xxhash64(F.coalesce("text", F.lit("")))
     known = docs.where("doc_id is not null")
-    rows = known.select(F.col("doc_id").cast("long").alias("doc_id"), text_hash.alias("vertex"))
+    rows = known.select(own_id.alias("doc_id"), text_hash.alias("vertex"))
     placed = staged(rows.join(similar_texts(known, width, share), "vertex", "left").select("doc_id", "vertex", F.coalesce("component", "vertex").alias("class")))
     first = placed.groupBy("class").agg(F.min(F.struct("doc_id", "vertex")).alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1").select("class", "first")
-    lost = placed.join(first, "class").where("doc_id <> first.doc_id or vertex <> first.vertex").select(F.col("doc_id").alias("_lost"), F.col("vertex").alias("_text")).distinct()
-    left = docs.join(lost, (F.col("doc_id").cast("long") == lost["_lost"]) & (text_hash == lost["_text"]), "left_anti")
+    lost = placed.join(first, "class").where("doc_id <> first.doc_id or vertex <> first.vertex").select(F.col("doc_id").alias(lost_id), F.col("vertex").alias(lost_text)).distinct()
+    left = docs.join(lost, (own_id == F.col(lost_id)) & (text_hash == F.col(lost_text)), "left_anti")
     # Only equal rows that occur several times are numbered.
-    many = placed.groupBy(F.col("doc_id").alias("_many"), F.col("vertex").alias("_same")).count().where("count > 1")
+    many = placed.groupBy(F.col("doc_id").alias(lost_id), F.col("vertex").alias(lost_text)).count().where("count > 1").select(lost_id, lost_text)
     if many.isEmpty():
         return left
-    repeats = (F.col("doc_id").cast("long") == many["_many"]) & (text_hash == many["_same"])
+    repeats = (own_id == F.col(lost_id)) & (text_hash == F.col(lost_text))
     kept, repeated = left.join(many, repeats, "left_anti"), left.join(many, repeats, "left_semi")
-    nth = Window.partitionBy("doc_id", text_hash).orderBy(F.xxhash64("text"))
-    return kept.unionByName(repeated.withColumn("_nth", F.row_number().over(nth)).where("_nth = 1").drop("_nth"))
+    nth = Window.partitionBy(own_id, text_hash).orderBy(F.xxhash64("text"))
+    return kept.unionByName(repeated.withColumn(nth_row, F.row_number().over(nth)).where(F.col(nth_row) == 1).drop(nth_row))
 
 
 def digest(result: DataFrame) -> DataFrame:

@@ -15,6 +15,7 @@ ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,12 +23,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import plan_bytes, slices
+from latticework.llm.common import slices, text_bytes
 from latticework.llm.tokens import encoder
 
 ROW = 2048
 SEPARATOR = 0
-GROUP_BYTES = 12 << 20
+#: Bytes of text in a group (a token is at least a byte, and two bytes as an id), and packed rows in one Arrow batch.
+GROUP_BYTES = 8 << 20
+EMIT_ROWS = 256
 
 
 class FreeCapacity:
@@ -85,11 +88,14 @@ def best_fit_decreasing(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray,
 def _pieces(path: str | None, capacity: int, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, end = encoder(path), SEPARATOR.to_bytes(2, "little")
+        met: Counter = Counter()  # how often this task has met a row; only repeated rows are told apart by it
         for batch in (part for whole in batches for part in slices(whole, "text", 4 << 20)):
-            doc, piece, start, length, crc, body = [], [], [], [], [], []
+            doc, piece, start, length, crc, copy, body = [], [], [], [], [], [], []
             for d, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = encode(text or b"") + end
                 n = len(ids) // 2
+                row = hash((d, ids))
+                met[row] += 1
                 for p, s in enumerate(range(0, n, capacity)):
                     own = ids[2 * s : 2 * (s + capacity)]
                     doc.append(d)
@@ -97,10 +103,11 @@ def _pieces(path: str | None, capacity: int, with_ids: bool):
                     start.append(s)
                     length.append(len(own) // 2)
                     crc.append(zlib.crc32(np.frombuffer(own, "<u2").astype("<u4").tobytes()))
+                    copy.append(met[row] - 1)
                     if with_ids:
                         body.append(own)
-            cols = [pa.array(doc, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())]
-            names = ["doc_id", "piece", "start", "length", "ids_crc32"]
+            cols = [pa.array(doc, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64()), pa.array(copy, pa.int64())]
+            names = ["doc_id", "piece", "start", "length", "ids_crc32", "copy"]
             if with_ids:
                 cols, names = [*cols, pa.array(body, pa.binary())], [*names, "ids"]
             yield pa.RecordBatch.from_arrays(cols, names=names)
@@ -109,36 +116,61 @@ def _pieces(path: str | None, capacity: int, with_ids: bool):
 
 
 def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = ROW, with_ids: bool = False) -> DataFrame:
-    """(doc_id, piece, start, length, ids_crc32[, ids]): documents as ids, cut at the row length.
+    """(doc_id, piece, start, length, ids_crc32, copy[, ids]): documents as ids, cut at the row length.
 
     ``ids`` holds unsigned 16-bit numbers (the vocabulary has fewer than 65,536 entries).
+    ``copy`` numbers equal rows within a task, so that many of them do not fall into one
+    group; it is the same in whatever order a task reads its rows.
     """
-    schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
+    schema = "doc_id long, piece int, start long, length long, ids_crc32 long, copy long" + ", ids binary" * with_ids
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary")).mapInArrow(_pieces(path, capacity, with_ids), schema)
 
 
+def _matrices(row: np.ndarray, offset: np.ndarray, lengths: np.ndarray, docs: pa.Array, pieces: pa.Array, ids: pa.Array, first: int, capacity: int, pad: int) -> Iterator[pa.RecordBatch]:
+    """Packed rows in order of their numbers, ``EMIT_ROWS`` at a time, from the placed pieces."""
+    order = np.lexsort((offset, row))
+    if not len(order):
+        return
+    bounds, body = (np.frombuffer(b, t) for b, t in zip(ids.buffers()[1:], ("<i4", "<u2"), strict=True))
+    bounds = bounds[ids.offset : ids.offset + len(ids) + 1] // 2
+    n_rows = int(row.max()) + 1
+    for low in range(0, n_rows, EMIT_ROWS):
+        high = min(n_rows, low + EMIT_ROWS)
+        own = order[slice(*np.searchsorted(row[order], [low, high]))]
+        tokens = np.full((high - low, capacity), pad, "<u2")
+        # A position counts from the start of its segment; the padding is a segment of its own.
+        starts = np.zeros((high - low, capacity), np.int64)
+        for m, r, o, n, at in zip(own.tolist(), (row[own] - low).tolist(), offset[own].tolist(), lengths[own].tolist(), bounds[own].tolist(), strict=True):
+            tokens[r, o : o + n] = body[at : at + n]
+            starts[r, o] = o
+        used = np.bincount(row[own] - low, lengths[own], high - low).astype(np.int64)
+        short = np.flatnonzero(used < capacity)
+        starts[short, used[short]] = used[short]
+        positions = (np.arange(capacity) - np.maximum.accumulate(starts, axis=1)).astype("<u2")
+        edges = np.searchsorted(row[own] - low, np.arange(high - low + 1)).astype(np.int32)
+        ends = np.insert(offset[own] + lengths[own], edges[:-1], 0)
+        member = pa.array(own)
+        yield pa.RecordBatch.from_arrays(
+            [
+                pa.array(np.arange(first + low, first + high)),
+                pa.array(used.astype(np.int32)),
+                pa.ListArray.from_arrays(edges, docs.take(member)),
+                pa.ListArray.from_arrays(edges, pieces.take(member)),
+                pa.ListArray.from_arrays(edges + np.arange(len(edges), dtype=np.int32), pa.array(ends.astype(np.int32))),
+                pa.array([t.tobytes() for t in tokens], pa.binary()),
+                pa.array([p.tobytes() for p in positions], pa.binary()),
+            ],
+            names=["sequence_id", "n_tokens", "doc_ids", "pieces", "cu_seqlens", "token_ids", "position_ids"],
+        )
+
+
 def _rows(capacity: int, pad: int):
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        lengths = table["length"].to_numpy()
-        docs, pieces, ids = table["doc_id"].to_pylist(), table["piece"].to_pylist(), table["ids"]
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(batches).combine_chunks()
+        columns = {name: (c.chunk(0) if c.num_chunks else c.combine_chunks()) for name, c in zip(table.column_names, table.columns, strict=True)}
+        lengths = columns["length"].to_numpy()
         row, offset = best_fit_decreasing(lengths, capacity)
-        out: dict[str, list] = {k: [] for k in ("sequence_id", "n_tokens", "doc_ids", "pieces", "cu_seqlens", "token_ids", "position_ids")}
-        order = np.lexsort((offset, row))
-        edges = np.flatnonzero(np.r_[True, np.diff(row[order]) != 0, True]) if len(order) else []
-        for a, b in zip(edges[:-1], edges[1:], strict=True):
-            members = order[a:b].tolist()
-            own = lengths[members]
-            n = int(own.sum())
-            tokens = b"".join(ids[m].as_py() for m in members) + pad.to_bytes(2, "little") * (capacity - n)
-            out["sequence_id"].append((int(key[0].as_py()) << 32) | int(row[members[0]]))
-            out["n_tokens"].append(n)
-            out["doc_ids"].append([docs[m] for m in members])
-            out["pieces"].append([pieces[m] for m in members])
-            out["cu_seqlens"].append(np.r_[0, np.cumsum(own)].tolist())
-            out["token_ids"].append(tokens)
-            out["position_ids"].append(np.concatenate([np.arange(k, dtype=np.uint16) for k in [*own.tolist(), capacity - n]]).tobytes())
-        kinds = [pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.binary(), pa.binary()]
-        return pa.table([pa.array(v, k) for v, k in zip(out.values(), kinds, strict=True)], names=list(out))
+        yield from _matrices(row, offset, lengths, columns["doc_id"], columns["piece"], columns["ids"], int(key[0].as_py()) << 32, capacity, pad)
 
     return run
 
@@ -147,11 +179,15 @@ ROWS = "sequence_id long, n_tokens int, doc_ids array<long>, pieces array<int>,
 
 
 def pack_rows(docs: DataFrame, path: str | None = None, capacity: int = ROW, pad: int = SEPARATOR, group_bytes: int = GROUP_BYTES) -> DataFrame:
-    """Packed rows: ids and positions as 16-bit matrices' rows, with cumulative segment lengths."""
-    groups = max(1, -(-plan_bytes(docs) // group_bytes))
+    """Packed rows: ids and positions as 16-bit matrices' rows, with cumulative segment lengths.
+
+    Groups are sized by the texts' own bytes, not by their compressed files, so a task
+    holds some ``group_bytes`` of ids at most, whatever the table's format.
+    """
+    groups = max(1, -(-text_bytes(docs) // group_bytes))
     pieces = token_pieces(docs, path, capacity, with_ids=True)
-    dealt = pieces.withColumn("pack_group", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(groups)))
-    return dealt.groupBy("pack_group").applyInArrow(_rows(capacity, pad), ROWS)
+    dealt = pieces.withColumn("pack_group", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", "copy"), F.lit(groups)))
+    return dealt.select("pack_group", "doc_id", "piece", "length", "ids").groupBy("pack_group").applyInArrow(_rows(capacity, pad), ROWS)
 
 
 def write_rows(rows: DataFrame, path: str) -> None:

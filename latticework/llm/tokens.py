@@ -13,6 +13,7 @@ hold a special token's string, go to ``tokenizers`` itself.
 from __future__ import annotations
 
 import json
+from functools import cache
 
 import regex
 
@@ -111,12 +112,7 @@ class Encoder:
         return b"".join(map(self.words.__getitem__, text.split()))
 
 
-
+@cache
 def encoder(path: str | None = None) -> Encoder:
     """The encoder of this process; workers keep it from task to task."""
-    import builtins
-
-    kept = builtins.__dict__.setdefault("_latticework_encoders", {})
-    if path not in kept:
-        kept[path] = Encoder(path)
-    return kept[path]
+    return Encoder(path)

@@ -15,7 +15,7 @@ of ``doc_id``; scoring covers every document's whole text.
 
 Defined cases: a null or empty text has no token and scores lowest; a null ``doc_id``
 is scored and not held out; null labels and labels of absent documents teach
-nothing, of contradicting labels the toxic one counts; without toxic rows the
+nothing, of contradicting labels the toxic one counts, of rows that share an id one teaches; without toxic rows the
 lexicon is empty and all score 0; repeated rows are scored alike; extra columns are
 ignored; an empty table gives no rows.
 """
@@ -142,8 +142,11 @@ def held_out(doc_id: Column) -> Column:
 def training_rows(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """(doc_id, text, toxic) of at most ``sample`` labelled rows outside the held-out fold."""
     own = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("toxic") > 0).cast("int").alias("toxic"))
-    chosen = own.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    return docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(chosen), "doc_id")  # at most ``sample`` rows
+    rows = docs.select(F.col("doc_id").cast("long"), "text")
+    present = own.where(~held_out(F.col("doc_id"))).join(rows.select("doc_id"), "doc_id", "left_semi")
+    chosen = present.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
+    # At most ``sample`` rows are broadcast; of rows that share an id one teaches.
+    return rows.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.max("toxic").alias("toxic"))
 
 
 def _least_window(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

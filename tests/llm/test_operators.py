@@ -135,8 +135,8 @@ def test_decontamination_frames(spark):
     bench = spark.createDataFrame([(1, item, "x"), (2, None, "x"), (3, "tiny", "x")], "item_id long, text string, _raw string")
     docs = spark.createDataFrame([(1, f"before {item.upper()} after", "en", "s", 1, "r"), (2, "clean", "en", "s", 1, "r"), (3, None, None, None, None, None)], SCHEMA)
     assert [(r["doc_id"], r["item_id"], r["edits"]) for r in decontaminate.matches(docs, bench).collect()] == [(1, 1, 0)]
-    left = decontaminate.drop_matches(docs.drop("_raw"), bench)
-    assert sorted(r["doc_id"] for r in left.collect()) == [2, 3] and left.columns == docs.columns[:-1]
+    left = decontaminate.drop_matches(docs, bench)
+    assert sorted(r["doc_id"] for r in left.collect()) == [2, 3] and left.columns == docs.columns
     assert decontaminate.matches(empty(spark), bench).count() == 0 and decontaminate.matches(docs, bench.limit(0)).count() == 0
 
 
@@ -242,8 +242,8 @@ def test_quality_base_counts(spark):
         x = got[r["doc_id"]]
         assert (x["n_words"], x["word_chars"], x["n_symbols"], x["n_dup_lines"], x["n_repeat_words"]) == (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines)), sum(m))
         assert x["base_failed"] == (len(w) < 20 or 100 * sum(m) > 30 * len(w))
-    kept = quality.keep_good(docs.drop("_raw"))
-    assert kept.columns == docs.columns[:-1] and quality.keep_good(empty(spark).drop("_raw")).count() == 0
+    kept = quality.keep_good(docs)
+    assert kept.columns == docs.columns and quality.keep_good(empty(spark)).count() == 0
 
 
 def test_js_distance():
@@ -254,7 +254,7 @@ def test_js_distance():
 def test_pseudonyms_keep_formats(spark):
     values = ["mail an.na42@host.example.org now", "card 4111 1111 1111 1111.", "no card 4111111111111112", "ip 10.0.255.7, twice 10.0.255.7", "bad 300.1.1.1", "+1 (017) 555-7713", "born 1987-02-28 not 1987-02-31", "key 24be64439e3e49cf46b2d7c90f3602a3d0b907ff", "", None, "plain 12"]
     docs = spark.createDataFrame([(i, v, "en", "s", 1, "r") for i, v in enumerate(values)], SCHEMA)
-    out = [r["text"] for r in pii.pseudonymise(docs).orderBy("doc_id").collect()]
+    out = [r["text"] for r in pii.pseudonymise(docs, "k").orderBy("doc_id").collect()]
     assert out[2] == values[2] and out[4] == values[4] and out[8:] == values[8:]
     assert all(a != b for a, b in zip(out[:2] + out[5:8], values[:2] + values[5:8], strict=True))
     digits = [int(c) for c in re.sub(r"\D", "", out[1])]
