@@ -198,7 +198,7 @@ def _scan(shared: Broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rolling, index = Rolling(0x9E3779B97F4A7C15), shared.value
         for batch in batches:
-            for part in slices(batch, "text", 1 << 20):
+            for part in slices(batch, "text", 1 << 19):
                 ids = part.column("doc_id").to_pylist()
                 rows = _found(index, rolling, part.column("text").to_pylist())
                 cols = list(zip(*((ids[d], index.ids[i], b, f, e) for d, i, b, f, e in rows), strict=True)) or [()] * 5
@@ -212,7 +212,7 @@ def _clean(shared: Broadcast, raw: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rolling, index = Rolling(0x9E3779B97F4A7C15), shared.value
         for batch in batches:
-            for part in slices(batch, raw, 1 << 20):
+            for part in slices(batch, raw, 1 << 19):
                 bad = {d for d, *_ in _found(index, rolling, part.column(raw).to_pylist())}
                 yield part.select(part.schema.names[:-1]).filter(pa.array([i not in bad for i in range(part.num_rows)]))
 

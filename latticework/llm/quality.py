@@ -101,7 +101,7 @@ def _measured(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[t
         return pa.RecordBatch.from_arrays(columns, names=["doc_id", "lang", "row_key", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "chars", "common"])
 
     for batch in batches:
-        for part in slices(batch, names[-1], 2 << 20):
+        for part in slices(batch, names[-1], 1 << 20):
             ids, langs, keys, texts = (part.column(n).to_pylist() for n in names)
             yield part, block(ids, langs, keys, [t or b"" for t in texts])
 

@@ -48,7 +48,7 @@ SHARE = (4, 5)
 SAMPLE, FREQUENT, MOST = 16, 4, 500_000
 #: Ids up to which the texts of candidate pairs are found by a broadcast (16 MB).
 BROADCAST_IDS = 1_000_000
-CHUNK_BYTES = 6 << 20
+CHUNK_BYTES = 3 << 20
 
 #: Lower case for A-Z only.
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
@@ -121,7 +121,7 @@ def _keys(width: int, share: tuple[int, int], last: np.ndarray | None):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "text", 4 << 20):
+            for part in slices(batch, "text", 1 << 20):
                 h, sizes = shingle_sets([t or b"" for t in part.column("text").to_pylist()], width)
                 keys, lengths = (h, sizes) if last is None else prefixes(h, sizes, last, share)
                 lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(lengths)], pa.int32()), pa.array(keys, pa.int64()))
@@ -269,7 +269,7 @@ def _verify(width: int, share: tuple[int, int]):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "a_text", 4 << 20):
+            for part in slices(batch, "a_text", 1 << 20):
                 left, right = (sets(part.column(c).to_pylist()) for c in ("a_text", "b_text"))
                 keep = pa.array([similar(x, y, share) for x, y in zip(left, right, strict=True)], pa.bool_())
                 yield part.select(["a", "b"]).filter(keep)
