@@ -18,7 +18,8 @@ shared, and one entry of it goes on, so one that a third of all texts hold costs
 chunk. The entries, packed as byte arrays, are dealt by hash to buckets that tell which
 occur in several chunks; only those become rows. Texts that share one
 form a group. First each meets one member of the group, and verified links are
-contracted; then only pairs of a group that are still in different components are
+contracted; while large groups hold many components, their members meet further random ones;
+at last the pairs of a group that are still in different components are
 verified, so a large group of near copies costs linear work.
 
 Shingles are compared by 64-bit hashes. Defined cases: words are cut at ASCII white space
@@ -46,6 +47,10 @@ WIDTH = 5
 SHARE = (4, 5)
 #: One text in ``SAMPLE`` is counted; shingles in over ``FREQUENT`` of those come last in the order, ``MOST`` at most.
 SAMPLE, FREQUENT, MOST = 16, 4, 500_000
+#: Pairs a member of a group that its components may cost before they are joined by further rounds.
+LINEAR = 4
+#: Components of a group from which on a round takes part in, and the members that each then meets.
+CROWD, MEETINGS = 32, 8
 #: Ids up to which the texts of candidate pairs are found by a broadcast (16 MB).
 BROADCAST_IDS = 1_000_000
 CHUNK_BYTES = 3 << 20
@@ -327,17 +332,32 @@ def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] =
     some = vertices(docs).where(F.pmod("vertex", F.lit(SAMPLE)) == 0).mapInArrow(_keys(width, share, None), KEYS).dropDuplicates(["vertex"])
     counted = some.select(F.explode("keys").alias("key")).groupBy("key").count().where(F.col("count") > FREQUENT)
     last = np.sort(np.array([r[0] for r in counted.orderBy(F.desc("count"), "key").limit(MOST).collect()], np.int64))
-    found = staged(shared_elements(docs, last, width, share, chunk_bytes))
-    prints = found.where("key is null").select("fp", "vertex").distinct()
-    shared = staged(found.where("key is not null").select("key", "vertex", "n").distinct())
+    elements = staged(shared_elements(docs, last, width, share, chunk_bytes))
+    prints = elements.where("key is null").select("fp", "vertex").distinct()
+    shared = staged(elements.where("key is not null").select("key", "vertex", "n").distinct())
     # One member of each group, another one in each quarter of the groups.
     heads = shared.groupBy("key").agg(F.min_by(F.struct("vertex", "n"), F.xxhash64("vertex", F.pmod("key", F.lit(4)))).alias("head")).select("key", F.col("head.vertex").alias("head"), F.col("head.n").alias("m"))
     by_element = shared.join(heads, "key").where(_near("n", "m", share)).select(F.col("vertex").alias("a"), F.col("head").alias("b"))
     first = _linked(docs, _ordered(_fingerprint_pairs(prints).unionAll(by_element)), last, width, share)
-    placed = shared.join(staged(components(first)), "vertex", "left").select("key", "vertex", "n", F.coalesce("component", "vertex").alias("c"))
-    # The largest component of each group meets the others; these meet each other.
-    most = placed.groupBy("key", "c").count().groupBy("key").agg(F.count(F.lit(1)).alias("parts"), F.max_by("c", F.struct("count", "c")).alias("top")).where("parts > 1").select("key", "top")
-    mixed = staged(placed.join(most, "key"))
+    found, gain, round_ = first, True, 0
+    while True:
+        placed = shared.join(staged(components(found)), "vertex", "left").select("key", "vertex", "n", F.coalesce("component", "vertex").alias("c"))
+        # The largest component of each group meets the others; these meet each other.
+        sizes = placed.groupBy("key", "c").count().groupBy("key").agg(F.count(F.lit(1)).alias("parts"), F.max_by("c", F.struct("count", "c")).alias("top"), F.sum("count").alias("members"), F.max("count").alias("most"))
+        mixed = staged(placed.join(sizes.where("parts > 1"), "key"))
+        rows, work = mixed.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.when(F.col("c") != F.col("top"), F.col("members"))), F.lit(0))).first()
+        if work <= LINEAR * rows or not gain:
+            break
+        # Still many components in large groups: every member meets other random ones, so that these grow together first.
+        round_ += 1
+        crowd = mixed.where(F.col("parts") > CROWD)
+        some = [F.min_by(F.struct("vertex", "n", "c"), F.xxhash64("vertex", F.lit(round_ * CROWD + i))) for i in range(MEETINGS)]
+        heads = crowd.groupBy("key").agg(F.array(*some).alias("heads")).select("key", F.explode(F.array_distinct("heads")).alias("head"))
+        met = crowd.join(heads, "key").where(F.col("c") != F.col("head.c")).withColumn("m", F.col("head.n")).where(_near("n", "m", share))
+        tried = staged(_ordered(met.select(F.col("vertex").alias("a"), F.col("head.vertex").alias("b"))))
+        fresh = _linked(docs, tried, last, width, share)
+        gain = 100 * fresh.count() > tried.count()
+        found = found.unionAll(fresh)
     a, b = mixed.where("c <> top").alias("a"), mixed.alias("b")
     once = (F.col("b.c") == F.col("b.top")) | (F.col("a.vertex") < F.col("b.vertex"))
     met = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.c") != F.col("b.c")) & _near("a.n", "b.n", share) & once)
@@ -348,4 +368,4 @@ def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] =
     most = F.col("common") + F.greatest(*(F.ceil(F.col(c)["n"] * share[0] / share[1]) for c in "xy")) - 1
     may = most * share[1] >= (F.col("x")["n"] + F.col("y")["n"] - most) * share[0]
     rest = counted.where(may).select(F.col("x")["vertex"].alias("a"), F.col("y")["vertex"].alias("b"))
-    return components(first.unionAll(_linked(docs, rest, last, width, share)))
+    return components(found.unionAll(_linked(docs, rest, last, width, share)))
