@@ -111,7 +111,7 @@ BYTE_VALUES = _rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + n
 #: Bytes that end a word: space and 0x09 to 0x0D.
 BREAKS = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
 _bytes, _words = Rolling(0x9E3779B97F4A7C15), Rolling(0xD1342543DE82EF95)
-BLOCK = 1 << 20
+BLOCK = 1 << 18
 
 
 def _block_words(joined: bytes) -> tuple[np.ndarray, np.ndarray]:
@@ -124,7 +124,7 @@ def _block_words(joined: bytes) -> tuple[np.ndarray, np.ndarray]:
 def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hashes of all words of all texts, and the number of words of each text.
 
-    Works through blocks of about a megabyte (a longer text is a block of its
+    Works through blocks of a quarter of a megabyte (a longer text is a block of its
     own), so the byte-level arrays stay small.
     """
     hashes, counts, block, size = [], [], [], 0
