@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.operators.derive import all_sets, close_many
-from latticework.plans.staging import broadcast_if_small, held, staged
+from latticework.plans.staging import BROADCAST_ROWS, broadcast_if_small, held, staged
 
 
 def with_support(ctx: Context, intents: DataFrame) -> DataFrame:
@@ -25,7 +25,7 @@ def subset_sweep(ctx: Context, side: str = "attributes", most: int = 20) -> Data
         raise ValueError(f"more than {most} row patterns")
     meet = F.lit(ctx.full).cast("long")
     for i, m in enumerate(masks):
-        meet = F.when(F.getbit("id", F.lit(i)) == 1, meet.bitwiseAND(F.lit(m))).otherwise(meet)
+        meet = meet.bitwiseAND(F.when(F.getbit("id", F.lit(i)) == 1, F.lit(m)).otherwise(F.lit(ctx.full)))
     return with_support(ctx, ctx.spark.range(1 << len(masks)).select(meet.alias("intent")).distinct())
 
 
@@ -36,6 +36,8 @@ def intersection_fixpoint(ctx: Context, side: str = "objects", most: int | None
     column side an extent stands for its closed intent, so a meet of extents is the
     closure of a union of intents. ``most`` stops a lattice that grows too large.
     """
+    if side == "objects" and ctx.n_patterns > BROADCAST_ROWS:
+        side = "attributes"  # the same concepts; what meets the patterns is then an equi-join, never a product
     if side == "objects":
         generators = broadcast_if_small(staged(ctx.patterns.select(F.col("mask").alias("g"))))
         start = ctx.patterns.select(F.col("mask").alias("intent")).unionAll(ctx.spark.range(1).select(F.lit(ctx.full).alias("intent"))).distinct()
@@ -57,7 +59,7 @@ def intersection_fixpoint(ctx: Context, side: str = "objects", most: int | None
     while n_fresh:
         fresh = held(step(fresh).join(known, "intent", "left_anti"), n_fresh * width)
         n_fresh = fresh.count()
-        known, n_known = held(known.unionAll(fresh), n_known + n_fresh), n_known + n_fresh
+        known, n_known = known.unionAll(fresh), n_known + n_fresh  # parts are written once
         if most is not None and n_known > most:
             raise ValueError(f"more than {most} concepts; raise minsupp or restrict the view")
     return with_support(ctx, known)
@@ -65,15 +67,13 @@ def intersection_fixpoint(ctx: Context, side: str = "objects", most: int | None
 
 def intersection_trace(ctx: Context) -> DataFrame:
     """(step, attr, intent, fresh): the order in which columns and their meets with earlier ones appear by hand."""
+    from latticework.operators.lectic import kernel
+
     columns = {r["attr"]: r["closure"] for r in close_many(ctx, ctx.attributes).join(ctx.attributes, "mask").select("attr", "closure").collect()}
-    patterns = [r[0] for r in ctx.patterns.select("mask").collect()]
+    own = kernel(ctx)  # of checked size
 
     def closed(mask: int) -> int:
-        out = ctx.full
-        for p in patterns:
-            if p & mask == mask:
-                out &= p
-        return out
+        return own.close(mask)[0]
 
     known, rows = [closed(0)], [(0, 0, closed(0), True)]
     for attr in sorted(columns):
@@ -103,8 +103,11 @@ def insert_objects(concepts: DataFrame, fresh: DataFrame, full: int) -> DataFram
 
 
 def insert_attributes(ctx: Context, wider: Context) -> DataFrame:
-    """Concepts after columns were appended: old intents closed in ``wider``, met with the new columns."""
+    """Concepts after columns were appended: old intents closed in ``wider``, then with each new column in turn."""
     shift = wider.n - ctx.n
     old = intersection_fixpoint(ctx).select(F.shiftleft("intent", shift).alias("mask"))
-    new = all_sets(Context(ctx.rows, wider.attrs[ctx.n :]), 12).select(F.col("mask").alias("extra"))
-    return close_many(wider, old.join(F.broadcast(new)).select(F.col("mask").bitwiseOR(F.col("extra")).alias("mask"))).select(F.col("closure").alias("intent"), "support_cnt").distinct()
+    known = staged(close_many(wider, old).select(F.col("closure").alias("intent"), "support_cnt").distinct())
+    for i in range(ctx.n + 1, wider.n + 1):  # one column at a time: what the concepts and it share
+        more = known.select(F.col("intent").bitwiseOR(F.lit(bits.bit(i, wider.n)).cast("long")).alias("mask"))
+        known = staged(known.unionAll(close_many(wider, more).select(F.col("closure").alias("intent"), "support_cnt")).distinct())
+    return known

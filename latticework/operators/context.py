@@ -128,40 +128,42 @@ class Context:
         every = self.attributes.select(F.col("attr").cast("long").alias("obj"))
         return Context(every.join(ctx.rows, "obj", "left").select("obj", F.coalesce("mask", F.lit(0).cast("long")).alias("mask")), ctx.attrs)
 
-    def columns(self) -> dict[str, tuple]:
-        """Each attribute's extent over the patterns, as a sorted tuple of masks (patterns are few)."""
-        found = self.patterns.select(F.collect_list("mask")).first()[0]
-        return {a: tuple(sorted(m for m in found if m & bits.bit(i, self.n))) for i, a in enumerate(self.attrs, 1)}
+    def _closures(self) -> list[int]:
+        """The closure of each single attribute, from one aggregate; an attribute of no object closes to all."""
+        own = [F.bit_and(F.when(F.col("mask").bitwiseAND(F.lit(bits.bit(i, self.n))) != 0, F.col("mask"))) for i in range(1, self.n + 1)]
+        return [self.full if m is None else int(m) for m in self.patterns.agg(*own).first()] if self.n else []
 
     def clarify(self) -> tuple[Context, dict[str, str]]:
-        """Equal columns merged into the first; the mapping from each attribute to its keeper."""
-        first: dict[tuple, str] = {}
-        keeper = {a: first.setdefault(c, a) for a, c in self.columns().items()}
+        """Equal columns merged into the first; the mapping from each attribute to its keeper.
+
+        Two columns are equal if each lies in the other's closure, i.e. if the closures are equal.
+        """
+        first: dict[int, str] = {}
+        keeper = {a: first.setdefault(c, a) for a, c in zip(self.attrs, self._closures(), strict=True)}
         return self.restrict(list(dict.fromkeys(keeper.values()))), keeper
 
     def irreducible(self, mode: str = "lattice") -> DataFrame:
-        """(attr, name, irreducible). ``lattice``: not the meet of all larger columns; ``pairwise``: not the meet of two others."""
-        pat = self.patterns
-        out = []
-        for i, a in enumerate(self.attrs, 1):
-            b = F.lit(bits.bit(i, self.n))
-            out.append(F.coalesce(F.bit_and(F.when(F.col("mask").bitwiseAND(b) != 0, F.col("mask"))), F.lit(self.full)).alias(f"c{i}"))
-        closure = pat.agg(*out).first()
-        own = [bits.bit(i, self.n) for i in range(1, self.n + 1)]
-        extents = self.columns()
-        rows = []
-        everything = set(self.patterns.select(F.collect_set("mask")).first()[0])
-        for i, a in enumerate(self.attrs):
-            mine = set(extents[a])
-            if mode == "lattice":
-                larger = [set(extents[x]) for k, x in enumerate(self.attrs) if closure[i] & own[k] and set(extents[x]) != mine]
-                meet = everything.intersection(*larger) if larger else everything
-                good = meet != mine
-            else:
-                others = [set(extents[x]) for x in self.attrs if x != a]
-                good = not any(p & q == mine for p in others for q in others)
-            rows.append((i + 1, a, good))
-        return self.spark.createDataFrame(rows, "attr int, name string, irreducible boolean")
+        """(attr, name, irreducible). ``lattice``: not the meet of all larger columns; ``pairwise``: not the meet of two others.
+
+        A column is the meet of others if no row without it has all of them. ``lattice``
+        is one more aggregate; ``pairwise`` gathers, for each column and each larger one, what
+        the rows with the larger alone share: a group each at most, combined on the map side.
+        """
+        closures, n = self._closures(), self.n
+        own = [bits.bit(i, n) for i in range(1, n + 1)]
+        if mode == "lattice":
+            larger = [c & ~sum(b for b, d in zip(own, closures, strict=True) if d == c) for c in closures]
+            free = [F.max((bits.contains(F.col("mask"), F.lit(m)) & (F.col("mask").bitwiseAND(F.lit(b)) == 0)).cast("int")) for b, m in zip(own, larger, strict=True)]
+            good = [bool(x) for x in self.patterns.agg(*free).first()] if n else []
+        else:
+            absent = self.patterns.select("mask", F.explode(bits.absent_bits(F.col("mask"), n)).alias("without"))
+            met = absent.select("without", "mask", F.explode(bits.single_bits(F.col("mask"), n)).alias("other")).groupBy("without", "other").agg(F.bit_or("mask").alias("together"))
+            together = {(r["without"], r["other"]): r["together"] for r in met.collect()}  # at most n * n rows
+            good = []
+            for b, c in zip(own, closures, strict=True):
+                others = [x for x in own if x != b and x & c]
+                good.append(all(together.get((b, x), 0) & y for x in others for y in others))
+        return self.spark.createDataFrame([(i + 1, a, g) for i, (a, g) in enumerate(zip(self.attrs, good, strict=True))], "attr int, name string, irreducible boolean")
 
     def reduce(self, mode: str = "lattice") -> Context:
         """Clarified, without reducible columns."""

@@ -93,6 +93,24 @@ def nested_implications(ctx: Context, nested: DataFrame) -> DataFrame:
     return own.select("premise", bits.minus(F.col("closure"), F.col("premise")).alias("conclusion"), "support_cnt").distinct()
 
 
+def reading_rules(ctx: Context, nested: DataFrame, outer: list[str], inner: list[str]) -> DataFrame:
+    """(kind, premise, conclusion, support_cnt): all implications that a nested view shows.
+
+    ``outer``: within the outer scale, from its own sets; ``inner``: within the inner scale,
+    read at the topmost node; ``mixed``: from unrealised nodes to the largest realised one below.
+    """
+    from latticework.operators.rules import stem_basis
+
+    out = nested_implications(ctx, nested).select(F.lit("mixed").alias("kind"), "premise", "conclusion", "support_cnt")
+    for kind, attrs in (("outer", outer), ("inner", inner)):
+        own = ctx.restrict(attrs)
+        # From the view's own numbering back to the whole context's.
+        back = lambda m, own=own, attrs=attrs: sum((F.when(m.bitwiseAND(F.lit(bits.bit(i, own.n))) != 0, F.lit(bits.bit(ctx.attrs.index(a) + 1, ctx.n))).otherwise(F.lit(0)).cast("long") for i, a in enumerate(attrs, 1)), F.lit(0).cast("long"))
+        rules = stem_basis(own)
+        out = out.unionAll(rules.select(F.lit(kind), back(F.col("premise")), back(bits.minus(F.col("closure"), F.col("premise"))), "support_cnt"))
+    return out
+
+
 def outer_line_kind(edges: DataFrame, nested: DataFrame) -> DataFrame:
     """(upper, lower, every_pair): may the outer line be drawn double, every upper node standing above every lower one?"""
     real = nested.where("realised")
@@ -110,14 +128,16 @@ def node_counts(ctx: Context, concepts: DataFrame) -> DataFrame:
 
 
 def to_dot(ctx: Context, edges: DataFrame) -> DataFrame:
-    """(value): the lines of a DOT graph, in no order but for brackets added by ``write_diagram``."""
-    return edges.select(F.format_string('  "%d" -> "%d";', "upper", "lower").alias("value"))
+    """(place, value): the lines of a DOT graph with its brackets; sorting by place puts these first and last."""
+    lines = edges.select(F.lit(1).alias("place"), F.format_string('  "%d" -> "%d";', "upper", "lower").alias("value"))
+    ends = ctx.spark.createDataFrame([(0, "digraph lattice {"), (2, "}")], "place int, value string")
+    return lines.unionAll(ends)
 
 
 def write_diagram(ctx: Context, concepts: DataFrame, edges: DataFrame, path: str, fmt: str = "json") -> None:
-    """Nodes, edges and layout as JSON lines, or the edges as DOT lines."""
+    """Nodes, edges and layout as JSON lines, or the edges as a DOT graph (one file in order: a drawing is small)."""
     if fmt == "dot":
-        to_dot(ctx, edges).write.mode("overwrite").text(path)
+        to_dot(ctx, edges).coalesce(1).sortWithinPartitions("place", "value").select("value").write.mode("overwrite").text(path)
         return
     nodes = concepts.join(additive_layout(ctx, concepts), "intent").select(F.lit("node").alias("kind"), F.to_json(F.struct("intent", "support_cnt", bits.names(F.col("intent"), ctx.attrs).alias("names"), "x", "y")).alias("body"))
     lines = nodes.unionAll(edges.select(F.lit("edge"), F.to_json(F.struct("upper", "lower", "upper_cnt", "lower_cnt"))))

@@ -53,18 +53,44 @@ def expand_itemsets(ctx: Context, concepts: DataFrame, minsupp: float | tuple[in
     return known
 
 
-def wide_itemsets(baskets: DataFrame, tid: str, item: str, least: int, most_size: int = 3) -> DataFrame:
-    """(items array, support_cnt) of item sets up to ``most_size`` over any number of items, with an absolute threshold.
+def wide_itemsets(baskets: DataFrame, tid: str, item: str, least: int, most_size: int | None = None) -> DataFrame:
+    """(items array, support_cnt) of all item sets over any number of items, with an absolute threshold.
 
-    For contexts wider than a mask: infrequent items go first, then short rows are
-    expanded to their subsets of frequent items and counted with map-side combine.
+    For contexts wider than a mask. Level by level: a set of the next size is a basket's
+    frequent set with one of the basket's later items, and is counted only if all its subsets one
+    smaller are frequent, so a long basket costs its frequent sets, not all its subsets.
+    ``most_size`` stops earlier; by default the levels end where nothing is frequent.
     """
     own = baskets.select(F.col(tid).alias("t"), F.col(item).cast("long").alias("i")).where("i is not null").distinct()
-    frequent = own.groupBy("i").count().where(F.col("count") >= least)
-    rows = own.join(frequent.select("i"), "i", "left_semi").groupBy("t").agg(F.array_sort(F.collect_set("i")).alias("items"))
-    out = frequent.select(F.array("i").alias("items"), F.col("count").alias("support_cnt"))
-    level = rows.select("items", F.explode("items").alias("i")).select("items", F.array("i").alias("sub"))
-    for _ in range(1, most_size):
-        level = level.select("items", "sub", F.explode(F.filter("items", lambda x: x > F.element_at("sub", -1))).alias("i")).select("items", F.concat("sub", F.array("i")).alias("sub"))
-        out = out.unionAll(level.groupBy(F.col("sub").alias("items")).agg(F.count(F.lit(1)).alias("support_cnt")).where(F.col("support_cnt") >= least))
+    frequent = staged(own.groupBy("i").count().where(F.col("count") >= least))
+    rows = staged(own.join(frequent.select("i"), "i", "left_semi"))
+    level = frequent.select(F.array("i").alias("items"), F.col("count").alias("support_cnt"))
+    out, sets, k = level, rows.select("t", F.array("i").alias("items")), 1
+    while (most_size is None or k < most_size) and not level.isEmpty():
+        k += 1
+        if k == 2:
+            longer = sets
+        else:
+            longer = sets.join(level.select("items"), "items", "left_semi")
+        grown = longer.join(rows, "t").where(F.col("i") > F.element_at("items", -1)).select("t", F.concat("items", F.array("i")).alias("items"))
+        if k > 2:
+            # All subsets one smaller must be frequent: looked up once a different set, not once a basket.
+            asked = grown.select("items").distinct()
+            parts = asked.select("items", F.explode(F.transform(F.sequence(F.lit(1), F.lit(k)), lambda p: F.concat(F.slice("items", F.lit(1), p - 1), F.slice("items", p + 1, F.lit(k))))).alias("part"))
+            whole = parts.join(level.select(F.col("items").alias("part")), "part").groupBy("items").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == k).select("items")
+            grown = grown.join(whole, "items", "left_semi")
+        sets = staged(grown)
+        level = staged(sets.groupBy("items").agg(F.count(F.lit(1)).alias("support_cnt")).where(F.col("support_cnt") >= least))
+        out = out.unionAll(level)
     return out
+
+
+def dense_itemsets(rows: DataFrame, items: str, total: int, least: int) -> DataFrame:
+    """(items array, support_cnt) of all frequent sets of dense wide rows (an array column of longs), by FP-growth.
+
+    ``wide_itemsets`` costs every pair of items of a basket, which suits sparse ones.
+    """
+    from pyspark.ml.fpm import FPGrowth
+
+    found = FPGrowth(itemsCol=items, minSupport=max(0.0, (least - 0.5) / max(1, total)), minConfidence=1.0).fit(rows.select(items)).freqItemsets
+    return found.where(F.col("freq") >= least).select(F.array_sort("items").alias("items"), F.col("freq").alias("support_cnt"))

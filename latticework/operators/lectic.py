@@ -2,7 +2,7 @@
 
 The theorem behind it needs no closed start, so the masks are cut into ranges, each
 walked by one task from the set before it. A task holds the clarified patterns (a
-broadcast of checked size) and one set.
+broadcast of checked size) and one set; more patterns than that take rounds over frames.
 """
 
 from __future__ import annotations
@@ -67,31 +67,72 @@ def next_intent(ctx: Context, mask: int) -> int | None:
     return None if found is None else found[0]
 
 
-def lectic_enumerate(ctx: Context, minsupp: float | tuple[int, int] = 0, splits: int = 32, symmetries: list[list[int]] | None = None) -> DataFrame:
+def _ranges(own: Kernel, splits: int, most: int = 512) -> list[tuple[int, int]]:
+    """At least ``splits`` non-empty ranges of masks (fewer if there are no more), found by probing for first intents.
+
+    Widths differ: crowded ends of the order are cut finer, as only ranges that hold an
+    intent are cut on.
+    """
+    ranges, probes = [(0, 1 << own.n)], 0
+    while len(ranges) < splits and probes < most:
+        cut = []
+        for low, high in ranges:
+            half = (low + high) // 2
+            for a, b in ((low, half), (half, high)) if high - low > 1 else ((low, high),):
+                at = own.close(0) if a == 0 else own.next(a - 1)
+                probes += 1
+                if at is not None and at[0] < b:
+                    cut.append((a, b))
+        if cut == ranges:
+            break
+        ranges = cut
+    return ranges
+
+
+def lectic_enumerate(ctx: Context, minsupp: float | tuple[int, int] = 0, splits: int = 64, symmetries: list[list[int]] | None = None) -> DataFrame:
     """(intent, support_cnt): all frequent concepts, range by range without a shuffle of results.
 
     ``symmetries``: permutations of the attributes (lists of 1-based images) that leave the
-    context unchanged; only the smallest image of each orbit is returned.
+    context unchanged; only the smallest image of each orbit is returned, and ranges whose
+    leading attributes a permutation maps to a smaller prefix are not walked at all.
+    Patterns beyond ``MOST_PATTERNS`` take ``lectic_frontier``.
     """
+    if ctx.n_patterns > MOST_PATTERNS:
+        found = lectic_frontier(ctx, minsupp)
+        if not symmetries:
+            return found
+        images = [sum((F.when(F.col("intent").bitwiseAND(F.lit(bits.bit(i, ctx.n))) != 0, F.lit(bits.bit(p[i - 1], ctx.n))).otherwise(0) for i in range(1, ctx.n + 1)), F.lit(0)) for p in symmetries]
+        return found.where(F.col("intent") <= F.least(F.col("intent"), *images))
     own = kernel(ctx, ctx.threshold(minsupp))
     n, least = ctx.n, own.least
-    t = min(n, max(0, (splits - 1).bit_length()))
-    width = 1 << (n - t)
 
     def image(mask: int, perm: list[int]) -> int:
         return sum(1 << (n - perm[i - 1]) for i in range(1, n + 1) if mask >> (n - i) & 1)
 
+    def smallest(low: int, high: int) -> bool:
+        """May the range hold a smallest image? Not if a permutation moves its fixed leading attributes to a smaller prefix."""
+        free = (high - low).bit_length() - 1
+        for p in symmetries or []:
+            lead = p[: n - free]
+            if lead and set(lead) == set(range(1, n - free + 1)) and image(low, p) >> free < low >> free:
+                return False
+        return True
+
+    ranges = [r for r in _ranges(own, splits) if smallest(*r)]
+    shared = ctx.spark.sparkContext.broadcast((own, ranges))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, ranges = shared.value
         for batch in batches:
             for part in batch.column(0).to_pylist():
-                found = own.walk(part * width, (part + 1) * width)
+                found = own.walk(*ranges[part])
                 rows = [(m, c) for m, c in found if c >= least and (not symmetries or m <= min(image(m, p) for p in symmetries))]
                 for s in range(0, max(1, len(rows)), 10_000):
                     own_rows = rows[s : s + 10_000]
                     yield pa.RecordBatch.from_arrays([pa.array([m for m, _ in own_rows], pa.int64()), pa.array([c for _, c in own_rows], pa.int64())], names=["intent", "support_cnt"])
 
-    # Low ranges hold more intents than high ones; dealing them round-robin evens the tasks.
-    return ctx.spark.range(1 << t).repartition(min(1 << t, 64)).mapInArrow(run, "intent long, support_cnt long")
+    # Neighbouring ranges cost alike; dealing them round-robin evens the tasks.
+    return ctx.spark.range(len(ranges)).repartition(max(1, min(len(ranges), 64))).mapInArrow(run, "intent long, support_cnt long")
 
 
 def lectic_frontier(ctx: Context, minsupp: float | tuple[int, int] = 0) -> DataFrame:
@@ -131,9 +172,15 @@ def lectic_trace(ctx: Context) -> DataFrame:
 
 
 def with_previous(ctx: Context, concepts: DataFrame, splits: int = 16) -> DataFrame:
-    """(intent, support_cnt, previous): the lectic predecessor, by one range-partitioned sort; null at a range's first."""
+    """(intent, support_cnt, previous): the lectic predecessor; null for the first intent alone.
+
+    Ranges of the order are sorted each by itself; the last intent of each (one row a range)
+    is carried over to the next.
+    """
     from pyspark.sql import Window
 
-    width = max(1, (1 << ctx.n) // splits)
-    own = concepts.withColumn("part", (F.col("intent") / width).cast("long"))
-    return own.select("intent", "support_cnt", F.lag("intent").over(Window.partitionBy("part").orderBy("intent")).alias("previous"))
+    width = max(1, -(-(1 << ctx.n) // splits))
+    own = concepts.withColumn("part", F.expr(f"intent div {width}L"))
+    last = own.groupBy("part").agg(F.max("intent").alias("last")).select("part", F.lag("last").over(Window.orderBy("part")).alias("carried"))  # at most ``splits`` rows
+    inside = F.lag("intent").over(Window.partitionBy("part").orderBy("intent"))
+    return own.withColumn("inside", inside).join(F.broadcast(last), "part").select("intent", "support_cnt", F.coalesce("inside", "carried").alias("previous"))

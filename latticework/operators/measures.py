@@ -83,11 +83,12 @@ def cube_supports(df: DataFrame, cols: list[str]) -> DataFrame:
 
 
 def rank_concepts(concepts: DataFrame) -> DataFrame:
-    """(intent, support_cnt, rnk, dense, tile) within intents of equal size, largest support first."""
+    """(intent, support_cnt, k, nth, rnk, dense, tile, pct) within intents of equal size, largest support first."""
     w = Window.partitionBy("k").orderBy(F.desc("support_cnt"), "intent")
     by = Window.partitionBy("k").orderBy(F.desc("support_cnt"))
     own = concepts.withColumn("k", bits.size(F.col("intent")).cast("long"))
-    return own.select("intent", "support_cnt", "k", F.row_number().over(w).cast("long").alias("nth"), F.rank().over(by).cast("long").alias("rnk"), F.dense_rank().over(by).cast("long").alias("dense"))
+    places = [F.row_number().over(w).cast("long").alias("nth"), F.rank().over(by).cast("long").alias("rnk"), F.dense_rank().over(by).cast("long").alias("dense")]
+    return own.select("intent", "support_cnt", "k", *places, F.ntile(4).over(w).cast("long").alias("tile"), F.round(F.percent_rank().over(by), 9).alias("pct"))
 
 
 def top_concepts(concepts: DataFrame, k: int) -> DataFrame:
@@ -99,6 +100,24 @@ def estimate_patterns(ctx: Context) -> DataFrame:
     return ctx.rows.agg(F.approx_count_distinct("mask", 0.02).alias("patterns_estimate"), F.count(F.lit(1)).alias("objects"))
 
 
+def sketch_patterns(ctx: Context) -> DataFrame:
+    """(patterns_estimate, median_size, commonest): distinct row patterns, median row size and commonest patterns by mergeable sketches."""
+    size = bits.size(F.col("mask"))
+    return ctx.rows.agg(F.hll_sketch_estimate(F.hll_sketch_agg("mask", F.lit(14))).alias("patterns_estimate"), F.percentile_approx(size, 0.5, 10_000).alias("median_size"), F.transform(F.expr("approx_top_k(mask, 5)"), lambda x: x["item"]).alias("commonest"))
+
+
+def meets_of(ctx: Context) -> DataFrame:
+    """(method, meets): how many intersections of sets each method forms on one context, the worst-case cost's measure.
+
+    ``subset sweep``: every subset with every row; ``lectic enumerator``: every tried set with every
+    row; ``intersection method``: every concept found with every column.
+    """
+    patterns, n = ctx.n_patterns, ctx.n
+    concepts = intersection_fixpoint(ctx).count()
+    rows = [("intersection method", concepts * n), ("lectic enumerator", concepts * n * patterns), ("subset sweep", (1 << n) * patterns)]
+    return ctx.spark.createDataFrame(rows, "method string, meets long")
+
+
 def sample_minsupp(ctx: Context, fraction: float, seed: int, most_concepts: int) -> float:
     """A threshold at which a sample has at most ``most_concepts`` frequent patterns; a starting point, never a result."""
     sample = ctx.rows.sample(fraction, seed).groupBy("mask").count().orderBy(F.desc("count")).limit(most_concepts + 1).agg(F.min("count"), F.sum("count")).first()

@@ -12,6 +12,7 @@ from latticework.functions import bits
 from latticework.operators.context import Context
 from latticework.operators.derive import close_many
 from latticework.operators.lectic import kernel
+from latticework.plans.planner import containment_join
 from latticework.plans.staging import staged
 
 
@@ -32,8 +33,10 @@ def holds(ctx: Context, rules: DataFrame) -> DataFrame:
 
 def holds_by_lattice(concepts: DataFrame, rules: DataFrame) -> DataFrame:
     """The same read off the lattice: the largest concept below all premise labels lies below the conclusion's."""
-    own = rules.join(concepts, bits.contains(F.col("intent"), F.col("premise"))).groupBy("premise", "conclusion").agg(F.min_by("intent", bits.size(F.col("intent"))).alias("closure"))
-    return own.select("premise", "conclusion", bits.contains(F.col("closure"), F.col("conclusion")).alias("holds"))
+    nodes = staged(concepts.select(F.col("intent").alias("mask"), F.col("support_cnt").alias("weight")))
+    met = containment_join(nodes, rules.select(F.col("premise").alias("mask")).distinct(), bits.MOST_ATTRIBUTES)
+    largest = met.groupBy(F.col("mask").alias("premise")).agg(F.min_by("row", bits.size(F.col("row"))).alias("closure"))
+    return rules.join(largest, "premise").select("premise", "conclusion", bits.contains(F.col("closure"), F.col("conclusion")).alias("holds"))
 
 
 def confidence(ctx: Context, rules: DataFrame) -> DataFrame:
@@ -47,12 +50,24 @@ def confidence(ctx: Context, rules: DataFrame) -> DataFrame:
 
 
 def all_rules(ctx: Context, itemsets: DataFrame, minconf: float | tuple[int, int]) -> DataFrame:
-    """Every rule of disjoint non-empty sides whose union is frequent, over the confidence (compared in integers)."""
+    """Every rule of disjoint non-empty sides whose union is frequent, over the confidence (compared in integers).
+
+    A smaller premise has at most the confidence of a larger one with the same union, so
+    premises shrink one attribute at a time from those that pass: equi-joins on the premise alone,
+    whose rows are the rules found and their neighbours.
+    """
     least = _ratio(minconf)
-    own = itemsets.select(F.col("mask").alias("u"), "support_cnt")
-    sides = own.join(itemsets.select(F.col("mask").alias("premise"), F.col("support_cnt").alias("premise_cnt")), (F.col("premise") != F.col("u")) & bits.contains(F.col("u"), F.col("premise")))
-    good = sides.where(F.col("support_cnt") * least.denominator >= F.col("premise_cnt") * least.numerator)
-    return _finish(ctx, good.select("premise", F.col("u").bitwiseXOR(F.col("premise")).alias("conclusion"), "premise_cnt", "support_cnt"))
+    counts = itemsets.select(F.col("mask").alias("premise"), F.col("support_cnt").alias("premise_cnt"))
+    found, level = None, itemsets.select(F.col("mask").alias("u"), "support_cnt", F.col("mask").alias("premise"))
+    while True:
+        smaller = level.select("u", "support_cnt", F.explode(bits.lower_covers(F.col("premise"), ctx.n)).alias("premise")).where("premise <> 0").distinct()
+        level = staged(smaller.join(counts, "premise").where(F.col("support_cnt") * least.denominator >= F.col("premise_cnt") * least.numerator).select("u", "support_cnt", "premise", "premise_cnt"))
+        if level.isEmpty():
+            break
+        found = level if found is None else found.unionAll(level)
+    if found is None:
+        found = level
+    return _finish(ctx, found.select("premise", F.col("u").bitwiseXOR(F.col("premise")).alias("conclusion"), "premise_cnt", "support_cnt"))
 
 
 def exact_rules(rules: DataFrame) -> DataFrame:
@@ -157,7 +172,7 @@ class Exploration:
 
     def __init__(self, ctx: Context, oracle):
         self.ctx, self.accepted, self.asked = ctx, [], 0
-        self.masks = {int(r[0]) for r in ctx.patterns.select("mask").collect()}
+        self.masks = {int(m) for m in kernel(ctx).masks}  # of checked size
         self.oracle = oracle if callable(oracle) else self._from(oracle)
 
     @staticmethod
@@ -212,15 +227,8 @@ class Exploration:
         return self.ctx.spark.createDataFrame(self.accepted, "premise long, closure long")
 
 
-def derive_rule(ctx: Context, edges: DataFrame, rules: DataFrame, concepts: DataFrame) -> DataFrame:
-    """(premise, conclusion, premise_cnt, support_cnt, chained, direct) from the closed premise and union alone.
-
-    ``chained`` multiplies the confidences along one chain of cover edges from the
-    closed premise to the closed union; ``direct`` is the ratio of the two supports.
-    """
-    own = rules.select("premise", "conclusion", F.col("premise").bitwiseOR(F.col("conclusion")).alias("u")).withColumn("id", F.xxhash64("premise", "conclusion"))
-    closed = lambda col, name: own.join(concepts, bits.contains(F.col("intent"), F.col(col))).groupBy("id").agg(F.min_by("intent", bits.size(F.col("intent"))).alias(name), F.max("support_cnt").alias(f"{name}_cnt"))
-    start = own.join(closed("premise", "top"), "id").join(closed("u", "low"), "id")
+def _chained(start: DataFrame, edges: DataFrame) -> DataFrame:
+    """(id, chained): the product of confidences along one chain of cover edges from ``top`` to ``low``."""
     at = staged(start.select("id", F.col("top").alias("here"), "low", F.lit(1.0).alias("chained")))
     done = at.where("here = low")
     at = at.where("here <> low")
@@ -230,22 +238,132 @@ def derive_rule(ctx: Context, edges: DataFrame, rules: DataFrame, concepts: Data
         at = staged(best.select("id", F.col("s.lower").alias("here"), "low", F.col("s.c").alias("chained")))
         done = done.unionAll(at.where("here = low"))
         at = at.where("here <> low")
-    out = start.join(done.select("id", "chained"), "id")
+    return done.select("id", "chained")
+
+
+def close_by_rules(implications: DataFrame, sets: DataFrame, n: int) -> DataFrame:
+    """(mask, closure) of each set under implications (premise, closure) alone, without any data: all sets grow at once."""
+    rules = staged(implications.select(F.col("premise").alias("mask"), F.col("closure").alias("adds")))
+    known = staged(sets.select("mask").distinct().withColumn("closure", F.col("mask")))
+    while True:
+        asked = staged(known.select(F.col("closure").alias("mask")).distinct().withColumn("weight", F.lit(0).cast("long")))
+        grown = containment_join(asked, rules, n).groupBy(F.col("row").alias("closure")).agg(F.bit_or("adds").alias("adds"))
+        now = staged(known.join(grown, "closure", "left").select("mask", F.col("closure").bitwiseOR(F.coalesce("adds", F.lit(0).cast("long"))).alias("closure"), (~bits.contains(F.col("closure"), F.coalesce("adds", F.lit(0).cast("long")))).alias("moved")))
+        known = now.select("mask", "closure")
+        if now.where("moved").isEmpty():
+            return known
+
+
+def derive_from_bases(stem: DataFrame, basis: DataFrame, rules: DataFrame, n: int) -> DataFrame:
+    """(premise, conclusion, premise_cnt, support_cnt, chained) of any frequent rules, from the two bases and nothing else.
+
+    ``stem``: (premise, closure) of the exact rules; ``basis``: the neighbour basis without a
+    confidence limit and with the empty premise. Premise and union are closed under the exact
+    rules; the confidence is the product along a chain of basis rules between the two closures.
+    """
+    edges = staged(basis.select(F.col("premise").alias("upper"), F.col("premise").bitwiseOR(F.col("conclusion")).alias("lower"), F.col("premise_cnt").alias("upper_cnt"), F.col("support_cnt").alias("lower_cnt")))
+    own = rules.select("premise", "conclusion", F.col("premise").bitwiseOR(F.col("conclusion")).alias("u")).withColumn("id", F.xxhash64("premise", "conclusion"))
+    closed = close_by_rules(stem, own.select(F.col("premise").alias("mask")).unionAll(own.select("u")), n)
+    known = staged(edges.select(F.col("upper").alias("node"), F.col("upper_cnt").alias("cnt")).unionAll(edges.select("lower", "lower_cnt")).distinct())
+    start = own.join(closed.select(F.col("mask").alias("premise"), F.col("closure").alias("top")), "premise").join(closed.select(F.col("mask").alias("u"), F.col("closure").alias("low")), "u")
+    start = staged(start.join(known.select(F.col("node").alias("top"), F.col("cnt").alias("premise_cnt")), "top").join(known.select(F.col("node").alias("low"), F.col("cnt").alias("support_cnt")), "low"))
+    return start.join(_chained(start, edges), "id").select("premise", "conclusion", "premise_cnt", "support_cnt", "chained")
+
+
+def spare_rules(edges: DataFrame) -> DataFrame:
+    """(upper, lower) of basis rules that others yield by chaining; none in a neighbour basis, which is minimal.
+
+    A rule is spare if some other path of rules leads from its premise to its union:
+    the ends that a rule's first other step reaches grow until they stand still.
+    """
+    own = staged(edges.select("upper", "lower").distinct())
+    reach = staged(own.join(own.select(F.col("upper").alias("by"), F.col("lower").alias("then")), F.col("lower") == F.col("by")).select("upper", F.col("then").alias("lower")).distinct())
+    while True:
+        longer = reach.join(own.select(F.col("upper").alias("by"), F.col("lower").alias("then")), F.col("lower") == F.col("by")).select("upper", F.col("then").alias("lower"))
+        more = staged(longer.join(reach, ["upper", "lower"], "left_anti").distinct())
+        if more.isEmpty():
+            return own.join(reach, ["upper", "lower"], "left_semi")
+        reach = staged(reach.unionAll(more))
+
+
+def spare_implications(implications: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The implications (premise, closure) that the others entail; none in a stem basis."""
+    return [x for i, x in enumerate(implications) if entails(implications[:i] + implications[i + 1 :], *x)]
+
+
+def equivalent(one: list[tuple[int, int]], other: list[tuple[int, int]]) -> bool:
+    """Does each list of implications entail the other?"""
+    return all(entails(other, *x) for x in one) and all(entails(one, *x) for x in other)
+
+
+def derive_rule(ctx: Context, edges: DataFrame, rules: DataFrame, concepts: DataFrame) -> DataFrame:
+    """(premise, conclusion, premise_cnt, support_cnt, chained, direct) from the closed premise and union alone.
+
+    ``chained`` multiplies the confidences along one chain of cover edges from the
+    closed premise to the closed union; ``direct`` is the ratio of the two supports.
+    """
+    own = rules.select("premise", "conclusion", F.col("premise").bitwiseOR(F.col("conclusion")).alias("u")).withColumn("id", F.xxhash64("premise", "conclusion"))
+    nodes = staged(concepts.select(F.col("intent").alias("mask"), F.col("support_cnt").alias("weight")))
+    met = containment_join(nodes, own.select(F.col("premise").alias("mask")).unionAll(own.select("u")).distinct(), ctx.n)
+    least = staged(met.groupBy("mask").agg(F.min_by("row", bits.size(F.col("row"))).alias("node"), F.max("weight").alias("cnt")))
+    closed = lambda col, name: least.select(F.col("mask").alias(col), F.col("node").alias(name), F.col("cnt").alias(f"{name}_cnt"))
+    start = staged(own.join(closed("premise", "top"), "premise").join(closed("u", "low"), "u"))
+    out = start.join(_chained(start, edges), "id")
     return out.select("premise", "conclusion", F.col("top_cnt").alias("premise_cnt"), F.col("low_cnt").alias("support_cnt"), "chained", (F.col("low_cnt") / F.col("top_cnt")).alias("direct"))
 
 
-def check_rule_laws(ctx: Context, rules: DataFrame) -> DataFrame:
-    """(law, violations): closing both sides, and dropping premise items from the conclusion, keep support and confidence."""
-    own = staged(confidence(ctx, rules))
-    sets = own.select(F.col("premise").alias("mask")).unionAll(own.select(F.col("conclusion").alias("mask")))
-    closed = staged(close_many(ctx, sets))
-    one = own.join(closed.select(F.col("mask").alias("premise"), F.col("closure").alias("pc")), "premise").join(closed.select(F.col("mask").alias("conclusion"), F.col("closure").alias("cc")), "conclusion")
-    again = staged(confidence(ctx, one.select(F.col("pc").alias("premise"), F.col("cc").alias("conclusion")).distinct())).select(F.col("premise").alias("pc"), F.col("conclusion").alias("cc"), F.col("support_cnt").alias("s2"), F.col("premise_cnt").alias("p2"))
-    lean = confidence(ctx, own.select("premise", bits.minus(F.col("conclusion"), F.col("premise")).alias("conclusion")).distinct()).select("premise", F.col("conclusion").alias("lean"), F.col("support_cnt").alias("s2"))
-    count = lambda name, df: df.agg(F.count(F.lit(1)).alias("violations")).select(F.lit(name).alias("law"), "violations")
-    out = count("closed sides keep support and confidence", one.join(again, ["pc", "cc"]).where("support_cnt <> s2 or premise_cnt <> p2"))
-    drop = own.withColumn("lean", bits.minus(F.col("conclusion"), F.col("premise"))).join(lean, ["premise", "lean"]).where("support_cnt <> s2")
-    return out.unionAll(count("premise items may leave the conclusion", drop))
+LAWS = [
+    "premise items may leave the conclusion",
+    "closed sides keep support and confidence",
+    "a set implies itself with confidence one",
+    "confidences multiply along chains of intents",
+    "support depends on the union alone",
+]
+
+
+def check_rule_laws(ctx: Context, rules: DataFrame, edges: DataFrame | None = None, counts: DataFrame | None = None) -> DataFrame:
+    """(law, violations) of the five derivation laws over given rules, and over chains of two cover edges.
+
+    ``counts``: (mask, support_cnt) to check instead of the context's own supports, so that
+    wrong supports show.
+    """
+    sides = rules.select(F.col("premise").alias("x"), F.col("conclusion").alias("y")).distinct()
+    sets = sides.select(F.col("x").alias("mask")).unionAll(sides.select("y"))
+    closed = staged(close_many(ctx, sets).select("mask", "closure"))
+    one = sides.join(closed.select(F.col("mask").alias("x"), F.col("closure").alias("xc")), "x").join(closed.select(F.col("mask").alias("y"), F.col("closure").alias("yc")), "y")
+    one = staged(one.select("x", "y", "xc", "yc", bits.minus(F.col("y"), F.col("x")).alias("lean"), F.col("x").bitwiseOR(F.col("y")).alias("u"), F.col("xc").bitwiseOR(F.col("yc")).alias("uc")))
+    if counts is None:
+        asked = one.select(F.explode(F.array("x", "xc", "u", "uc", F.col("x").bitwiseOR(F.col("lean")))).alias("mask"))
+        counts = staged(close_many(ctx, asked).select("mask", "support_cnt"))
+    cnt = lambda col: counts.select(F.col("mask").alias(col), F.col("support_cnt").alias(f"{col}_cnt"))
+    own = one.withColumn("xl", F.col("x").bitwiseOR(F.col("lean")))
+    for col in ("x", "xc", "u", "uc", "xl"):
+        own = own.join(cnt(col), col, "left")
+    own = staged(own)
+    edges = cover_edges_of(ctx) if edges is None else edges
+    a, b = edges.where("upper_cnt > 0").alias("a"), edges.where("upper_cnt > 0").alias("b")
+    two = a.join(b, F.col("a.lower") == F.col("b.upper")).join(cnt("x").alias("p"), F.col("p.x") == F.col("a.upper"), "left").join(cnt("u").alias("q"), F.col("q.u") == F.col("b.lower"), "left")
+    whole = F.coalesce(F.col("q.u_cnt"), F.col("b.lower_cnt")) / F.coalesce(F.col("p.x_cnt"), F.col("a.upper_cnt"))
+    product = (F.col("a.lower_cnt") / F.col("a.upper_cnt")) * (F.col("b.lower_cnt") / F.col("b.upper_cnt"))
+    broken = [
+        own.where(F.col("xl_cnt") != F.col("u_cnt")),
+        own.where((F.col("x_cnt") != F.col("xc_cnt")) | (F.col("u_cnt") != F.col("uc_cnt"))),
+        confidence(ctx, one.select(F.col("x").alias("premise"), F.col("x").alias("conclusion")).distinct()).where("premise_cnt > 0 and confidence <> 1"),
+        two.where(F.abs(whole - product) > 1e-9),
+        rules.select(F.col("premise").bitwiseOR(F.col("conclusion")).alias("u"), F.col("support_cnt").alias("told")).join(cnt("u"), "u").where(F.col("told") != F.col("u_cnt")),
+    ]
+    parts = [df.agg(F.count(F.lit(1)).alias("violations")).select(F.lit(law).alias("law"), "violations") for law, df in zip(LAWS, broken, strict=True)]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionAll(p)
+    return out
+
+
+def cover_edges_of(ctx: Context) -> DataFrame:
+    from latticework.operators.concepts import intersection_fixpoint
+    from latticework.operators.lattice import cover_edges
+
+    return staged(cover_edges(ctx, staged(intersection_fixpoint(ctx))))
 
 
 def rule_diagram(ctx: Context, concepts: DataFrame, edges: DataFrame) -> DataFrame:

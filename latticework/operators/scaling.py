@@ -69,13 +69,16 @@ def view(df: DataFrame, obj: str | Column, scales: dict[str, Scale], cols: list[
 
 
 def cuts_from(df: DataFrame, col: str, how: str, k: int = 4) -> list[float]:
-    """Cuts of a numeric column: ``width``, ``quantile`` (approximate, one pass), or ``distinct`` (at most k)."""
+    """Cuts of a numeric column: ``width``, ``quantile`` (approximate, one pass), or ``distinct`` (an error beyond k values)."""
     if how == "width":
         low, high = df.agg(F.min(col), F.max(col)).first()
         return [] if low is None else [float(low + (high - low) * i / k) for i in range(1, k)]
     if how == "quantile":
         return [float(x) for x in df.agg(F.percentile_approx(col, [i / k for i in range(1, k)], 10_000)).first()[0] or []]
-    return [r[0] for r in df.select(col).where(F.col(col).isNotNull()).distinct().orderBy(col).limit(k).collect()]
+    found = [r[0] for r in df.select(col).where(F.col(col).isNotNull()).distinct().orderBy(col).limit(k + 1).collect()]
+    if len(found) > k:
+        raise ValueError(f"{col} has more than {k} values; cut it by width or quantile")
+    return found
 
 
 def check_functional(triples: DataFrame, obj: str = "g", attr: str = "m", value: str = "w") -> DataFrame:
@@ -100,12 +103,49 @@ def scale_context(spark: SparkSession, scale: Scale, values: list) -> Context:
 
 
 def check_scale(spark: SparkSession, scale: Scale, values: list) -> dict[str, int]:
-    """Concept counts and whether extents form a chain: the shape that tells the elementary scales apart."""
+    """The shape that tells the elementary scales apart, as counts and 0 or 1; ``values`` ascend.
+
+    ``chain``: the intents form a chain (ordinal). ``partition``: each value has one attribute
+    of its own (nominal). ``intervals``: every extent of a concept is an interval of the values, and
+    every interval is one (interordinal). ``ranked_halves``: the attributes cut into two chains
+    that share no value and cover all (biordinal). ``complement``: two attributes that
+    exclude each other and cover all (dichotomic).
+    """
     from latticework.operators.concepts import intersection_fixpoint
 
-    concepts = [r[0] for r in intersection_fixpoint(scale_context(spark, scale, values)).select("intent").collect()]
+    ctx = scale_context(spark, scale, values)
+    rows = {r["obj"]: r["mask"] for r in ctx.rows.collect()}  # one row a value of the scale
+    own = [rows[i] for i in range(len(values))]
+    concepts = [r[0] for r in intersection_fixpoint(ctx).select("intent").collect()]
+    extents = {tuple(i for i, m in enumerate(own) if m & c == c) for c in concepts}
     chain = all(a & b in (a, b) for a in concepts for b in concepts)
-    return {"concepts": len(concepts), "chain": int(chain)}
+    single = [m.bit_count() == 1 for m in own]
+    intervals = {tuple(range(a, b)) for a in range(len(values)) for b in range(a + 1, len(values) + 1)} | {()}
+    lower = [m for m in own if m]
+    touching = [set(i for i, m in enumerate(own) if m >> (ctx.n - k) & 1) for k in range(1, ctx.n + 1)]
+    halves = _two_chains(touching)
+    return {
+        "concepts": len(concepts),
+        "chain": int(chain),
+        "partition": int(all(single) and len(set(own)) == len(own) == ctx.n),
+        "intervals": int(extents | {()} == intervals),
+        "ranked_halves": int(halves and len(lower) == len(own)),
+        "complement": int(ctx.n == 2 and all(single) and len(set(own)) == 2),
+    }
+
+
+def _two_chains(extents: list[set]) -> bool:
+    """Do the extents fall into two non-empty chains by inclusion whose values are disjoint?"""
+    parts: list[list[set]] = []
+    for e in sorted(extents, key=len, reverse=True):
+        home = [p for p in parts if e & p[0]]
+        if not home:
+            parts.append([e])
+        elif len(home) == 1 and e <= home[0][-1]:
+            home[0].append(e)
+        else:
+            return False
+    return len(parts) == 2
 
 
 def band_join(df: DataFrame, col: str, bands: DataFrame) -> DataFrame:
@@ -133,8 +173,16 @@ class ScaleCatalog:
         self.schemas[name] = {"table": table, "scales": scales}
 
     def context(self, name: str, df: DataFrame, obj: str | Column) -> Context:
-        bound = [self.concrete[c] for c in self.schemas[name]["scales"]]
-        return plain_scale(df, obj, {column: self.abstract[scale] for scale, column in bound})
+        """All scales of a schema side by side; a column may have several, whose attributes then differ in name."""
+        predicates: dict[str, Column] = {}
+        sources: list[str] = []
+        for concrete in self.schemas[name]["scales"]:
+            scale, column = self.concrete[concrete]
+            for attr, test in self.abstract[scale].predicates(column).items():
+                own = attr if attr not in predicates else f"{concrete}: {attr}"
+                predicates[own] = test
+                sources.append(column)
+        return Context.from_predicates(df, obj, predicates, sources)
 
     def save(self, spark: SparkSession, path: str) -> None:
         body = json.dumps({"abstract": {k: asdict(v) for k, v in self.abstract.items()}, "concrete": self.concrete, "schemas": self.schemas}, sort_keys=True)

@@ -19,6 +19,7 @@ from latticework.operators import measures as Q
 from latticework.operators import rules as R
 from latticework.operators import scaling as S
 from latticework.operators.context import Context
+from latticework.plans import extended as E
 from latticework.plans import workloads as X
 from latticework.plans.contexts import SPECS, context, rows_sql
 from latticework.plans.staging import staged
@@ -94,14 +95,17 @@ _add("keyset_trace_orders", lambda s, d: K.mine_keys(context(s, d, "orders")).tr
 
 # Derivations
 def _objects(s: SparkSession, d: str) -> DataFrame:
+    """What all parts of a brand share, and what they close to."""
     ctx = context(s, d, "part")
-    mask = V.derive_objects(ctx, ctx.rows.where("obj % 500 = 3"))
-    return s.createDataFrame([(mask,)], "mask long")
+    brand = load(s, d, "part").where("p_brand = 'Brand#1'").select(F.col("p_partkey").alias("obj"))
+    return s.createDataFrame([(V.derive_objects(ctx, brand),)], "mask long")
 
 
-_add("derive_objects_part", _objects, f"SELECT coalesce(bit_and(mask), {_full('part')}) AS mask FROM ({_sql(rows_sql('part'))}) WHERE obj % 500 = 3")
+_brand = "SELECT p_partkey FROM part WHERE p_brand = 'Brand#1'"
+_add("derive_objects_part", _objects, f"SELECT coalesce(bit_and(mask), {_full('part')}) AS mask FROM ({_sql(rows_sql('part'))}) WHERE obj IN ({_brand})")
 _add("derive_attributes_part", lambda s, d: V.derive_attributes(context(s, d, "part"), 0b100000001000), f"SELECT obj FROM ({_sql(rows_sql('part'))}) WHERE (mask & {0b100000001000}) = {0b100000001000}")
-_add("close_objects_part", lambda s, d: V.close_objects((c := context(s, d, "part")), c.rows.where("obj in (3, 9)")), f"WITH r AS (SELECT * FROM ({_sql(rows_sql('part'))})), m AS (SELECT coalesce(bit_and(mask), {_full('part')}) AS m FROM r WHERE obj IN (3, 9)) SELECT obj FROM r, m WHERE (mask & m) = m")
+_dear = "SELECT p_partkey FROM part WHERE p_type = 'PROMO' AND p_retailprice >= 975"
+_add("close_objects_part", lambda s, d: V.close_objects((c := context(s, d, "part")), load(s, d, "part").where("p_type = 'PROMO' AND p_retailprice >= 975").select(F.col("p_partkey").alias("obj"))), f"WITH r AS (SELECT * FROM ({_sql(rows_sql('part'))})), m AS (SELECT coalesce(bit_and(mask), {_full('part')}) AS m FROM r WHERE obj IN ({_dear})) SELECT obj FROM r, m WHERE (mask & m) = m")
 _pairs = " UNION ALL ".join(f"SELECT CAST({(1 << i) | (1 << j)} AS BIGINT) AS mask" for i in range(SPECS["orders"].n) for j in range(i))
 _add("closure_batch_orders", lambda s, d: V.close_many((c := context(s, d, "orders")), V.all_sets(c).where(bits.size(F.col("mask")) == 2)), f"WITH {patterns_cte('orders')}, q AS ({_pairs}) SELECT mask, {closure_of('q.mask', _full('orders'))} AS closure, {support_of('q.mask')} AS support_cnt FROM q")
 _add("object_concepts_customer", lambda s, d: V.object_concepts(context(s, d, "customer")), f"WITH {patterns_cte('customer')} SELECT q.mask AS intent, q.weight AS own_objects, {support_of('q.mask')} AS support_cnt FROM p q")
@@ -277,8 +281,8 @@ def _derived(s: SparkSession, d: str) -> DataFrame:
 
 
 _add("rule_derivation_orders", _derived, f"WITH {sets_cte('orders', '0.1')} SELECT premise, conclusion, premise_cnt, support_cnt, TRUE AS agrees FROM ({_rule_sql('0.1', '0.5')})")
-_add("rule_laws_orders", lambda s, d: R.check_rule_laws(context(s, d, "orders"), staged(_rules(s, d, "orders", 0.1, 0.5))), "SELECT 'closed sides keep support and confidence' AS law, CAST(0 AS BIGINT) AS violations UNION ALL SELECT 'premise items may leave the conclusion', CAST(0 AS BIGINT)")
-_add("exploration_suppliers", lambda s, d: R.Exploration(Context((c := context(s, d, "suppliers")).rows.limit(3), c.attrs), c).run())
+_add("rule_laws_orders", lambda s, d: R.check_rule_laws(context(s, d, "orders"), staged(_rules(s, d, "orders", 0.1, 0.5))), " UNION ALL ".join(f"SELECT '{x}' AS law, CAST(0 AS BIGINT) AS violations" for x in R.LAWS))
+_add("exploration_suppliers", lambda s, d: R.Exploration(Context((c := context(s, d, "suppliers")).rows.orderBy("obj").limit(3), c.attrs), c).run(), stem_sql("suppliers").replace("AS premise, closure, support_cnt FROM", "AS premise, closure FROM"))
 
 
 def _report(name: str, share: str, confs: list[str]) -> str:
@@ -317,15 +321,17 @@ _add("interval_band_lineitem", lambda s, d: S.band_join(load(s, d, "lineitem"),
 _add("context_profile_lineitem", lambda s, d: Q.context_profile(context(s, d, "lineitem")), f"WITH {patterns_cte('lineitem')} SELECT CAST(sum(weight) AS BIGINT) AS objects, CAST({SPECS['lineitem'].n} AS BIGINT) AS items, count(*) AS patterns, CAST(sum(bit_count(mask) * weight) AS DOUBLE) / sum(weight) AS average_row FROM p")
 _add("cube_vs_support_part", lambda s, d: Q.cube_supports(load(s, d, "part"), ["p_type", "p_brand"]), "SELECT p_type, p_brand, count(*) AS support_cnt, CAST(grouping_id(p_type, p_brand) AS BIGINT) AS gid FROM part GROUP BY CUBE (p_type, p_brand)")
 _add("rollup_orders", lambda s, d: load(s, d, "orders").rollup("o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("support_cnt")), "SELECT o_orderstatus, o_orderpriority, count(*) AS support_cnt FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
-_add("window_rank_concepts", lambda s, d: Q.rank_concepts(C.intersection_fixpoint(context(s, d, "part"))), f"WITH RECURSIVE {concepts_cte('part')}, z AS (SELECT intent, support_cnt, CAST(bit_count(intent) AS BIGINT) AS k FROM cpt) SELECT *, row_number() OVER (PARTITION BY k ORDER BY support_cnt DESC, intent) AS nth, rank() OVER (PARTITION BY k ORDER BY support_cnt DESC) AS rnk, dense_rank() OVER (PARTITION BY k ORDER BY support_cnt DESC) AS dense FROM z")
+_add("window_rank_concepts", lambda s, d: Q.rank_concepts(C.intersection_fixpoint(context(s, d, "part"))), f"WITH RECURSIVE {concepts_cte('part')}, z AS (SELECT intent, support_cnt, CAST(bit_count(intent) AS BIGINT) AS k FROM cpt) SELECT *, row_number() OVER (PARTITION BY k ORDER BY support_cnt DESC, intent) AS nth, rank() OVER (PARTITION BY k ORDER BY support_cnt DESC) AS rnk, dense_rank() OVER (PARTITION BY k ORDER BY support_cnt DESC) AS dense, ntile(4) OVER (PARTITION BY k ORDER BY support_cnt DESC, intent) AS tile, round(percent_rank() OVER (PARTITION BY k ORDER BY support_cnt DESC), 9) AS pct FROM z")
 _add("topk_concepts_lineitem", lambda s, d: Q.top_concepts(C.intersection_fixpoint(context(s, d, "lineitem")), 7), f"WITH RECURSIVE {concepts_cte('lineitem')} SELECT intent, support_cnt FROM cpt ORDER BY support_cnt DESC, intent LIMIT 7")
 _add("setops_intents", lambda s, d: G.diff(C.intersection_fixpoint(c := context(s, d, "part")), K.iceberg(c, 0.05)), f"WITH RECURSIVE {concepts_cte('part')} SELECT intent FROM cpt, n WHERE support_cnt < 0.05 * n.n")
-_add("lectic_previous_part", lambda s, d: L.with_previous((c := context(s, d, "part")), L.lectic_enumerate(c), 16), f"WITH RECURSIVE {concepts_cte('part')} SELECT intent, support_cnt, lag(intent) OVER (PARTITION BY intent // {(1 << SPECS['part'].n) // 16} ORDER BY intent) AS previous FROM cpt")
+_add("lectic_previous_part", lambda s, d: L.with_previous((c := context(s, d, "part")), L.lectic_enumerate(c), 16), f"WITH RECURSIVE {concepts_cte('part')} SELECT intent, support_cnt, lag(intent) OVER (ORDER BY intent) AS previous FROM cpt")
 _add("clusters_part", lambda s, d: G.clusters((c := context(s, d, "part")), K.iceberg(c, 0.1), 5).groupBy("intent").agg(F.count(F.lit(1)).alias("members")), f"WITH RECURSIVE {concepts_cte('part')} SELECT intent, support_cnt AS members FROM cpt ORDER BY support_cnt DESC, intent LIMIT 5")
-_add("compare_methods_orders", lambda s, d: Q.compare_methods(context(s, d, "orders"), 0.1).select("method", "passes", "results"))
+_add("compare_methods_orders", lambda s, d: Q.compare_methods(context(s, d, "orders"), 0.1))
 
 for _name, (_run, _text) in X.queries(patterns_cte, concepts_cte, sets_cte, support_of).items():
     _add(_name, _run, _text)
+for _name, (_run, _text) in E.queries(patterns_cte, concepts_cte, sets_cte, edges_cte, support_of, closure_of, _rule_sql, stem_sql, _report).items():
+    _add(_name, _run, _text)
 
 
 def queries() -> dict[str, Query]:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from latticework.functions import bits
@@ -57,6 +57,20 @@ def followed_by(events: DataFrame, first: str, then: str, within: str, watermark
     return met.select(F.col("u1").alias("user_id"), "first_ts", "then_ts")
 
 
+def versions(spark: SparkSession, state_path: str) -> list[int]:
+    """The versions of a maintained lattice, ascending."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(state_path)
+    fs = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(path):
+        return []
+    return sorted(int(f.getPath().getName()) for f in fs.listStatus(path) if f.getPath().getName().isdigit())
+
+
+def latest(spark: SparkSession, state_path: str) -> DataFrame:
+    """(intent, support_cnt) of the newest version."""
+    return spark.read.parquet(f"{state_path}/{versions(spark, state_path)[-1]}")
+
+
 def maintain(stream: DataFrame, full: int, state_path: str, checkpoint: str):
     """Keep the concepts of all objects (column mask) seen so far in ``state_path``, one version a batch.
 
@@ -65,15 +79,8 @@ def maintain(stream: DataFrame, full: int, state_path: str, checkpoint: str):
     """
     spark = stream.sparkSession
 
-    def versions() -> list[int]:
-        path = spark._jvm.org.apache.hadoop.fs.Path(state_path)
-        fs = path.getFileSystem(spark._jsc.hadoopConfiguration())
-        if not fs.exists(path):
-            return []
-        return sorted(int(f.getPath().getName()) for f in fs.listStatus(path) if f.getPath().getName().isdigit())
-
     def update(batch: DataFrame, batch_id: int) -> None:
-        before = [v for v in versions() if v < batch_id]
+        before = [v for v in versions(spark, state_path) if v < batch_id]
         old = spark.read.parquet(f"{state_path}/{before[-1]}") if before else spark.createDataFrame([(full, 0)], "intent long, support_cnt long")
         fresh = batch.groupBy("mask").agg(F.count(F.lit(1)).alias("weight"))
         insert_objects(old, fresh, full).write.mode("overwrite").parquet(f"{state_path}/{batch_id}")

@@ -85,7 +85,8 @@ def test_methods_agree_on_random_contexts(spark, seed):
 def test_scales_have_their_shapes(spark):
     v = [1, 2, 3, 4]
     assert S.check_scale(spark, S.nominal(v), v)["concepts"] == 6
-    assert S.check_scale(spark, S.ordinal(v), v) == {"concepts": 4, "chain": 1}
+    found = S.check_scale(spark, S.ordinal(v), v)
+    assert (found["concepts"], found["chain"]) == (4, 1)
     assert S.check_scale(spark, S.interordinal(v), v)["concepts"] == 11
     assert S.check_scale(spark, S.dichotomic(), [1, 0])["concepts"] == 4
     assert C.intersection_fixpoint(example(spark, "colours")).count() == 8
