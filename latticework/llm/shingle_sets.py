@@ -51,6 +51,8 @@ SAMPLE, FREQUENT, MOST = 16, 4, 500_000
 LINEAR = 4
 #: Components of a group from which on a round takes part in, and the members that each then meets.
 CROWD, MEETINGS = 32, 8
+#: A round in which fewer than one in ``GAIN`` of the pairs are similar is the last: the rest meet pair by pair.
+GAIN = 20
 #: Ids up to which the texts of candidate pairs are found by a broadcast (16 MB).
 BROADCAST_IDS = 1_000_000
 CHUNK_BYTES = 3 << 20
@@ -293,13 +295,15 @@ def vertices(docs: DataFrame) -> DataFrame:
 
 def _only(rows: DataFrame, pairs: DataFrame) -> DataFrame:
     """The rows whose vertex is in a pair; ids of a checked size are broadcast, so that no texts are exchanged for it."""
-    ids = staged(pairs.select(F.col("a").alias("vertex")).unionAll(pairs.select("b")).distinct())
+    ids = pairs.select(F.col("a").alias("vertex")).unionAll(pairs.select("b"))
+    if 2 * pairs.count() <= BROADCAST_IDS:
+        return rows.join(F.broadcast(ids), "vertex", "left_semi")
+    ids = staged(ids.distinct())
     return rows.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "vertex", "left_semi")
 
 
 def _linked(docs: DataFrame, pairs: DataFrame, last: np.ndarray, width: int, share: tuple[int, int]) -> DataFrame:
-    """The pairs (a, b) of vertices whose sets are similar; only those that their prefixes allow read texts."""
-    pairs = staged(pairs)
+    """The staged pairs (a, b) of vertices whose sets are similar; only those that their prefixes allow read texts."""
     sets = staged(_only(vertices(docs), pairs).mapInArrow(_keys(width, share, last), KEYS).dropDuplicates(["vertex"]))
     for side in ("a", "b"):
         pairs = pairs.join(sets.select(F.col("vertex").alias(side), F.col("n").alias(f"n_{side}"), F.col("keys").alias(f"keys_{side}")), side)
@@ -338,10 +342,11 @@ def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] =
     # One member of each group, another one in each quarter of the groups.
     heads = shared.groupBy("key").agg(F.min_by(F.struct("vertex", "n"), F.xxhash64("vertex", F.pmod("key", F.lit(4)))).alias("head")).select("key", F.col("head.vertex").alias("head"), F.col("head.n").alias("m"))
     by_element = shared.join(heads, "key").where(_near("n", "m", share)).select(F.col("vertex").alias("a"), F.col("head").alias("b"))
-    first = _linked(docs, _ordered(_fingerprint_pairs(prints).unionAll(by_element)), last, width, share)
-    found, gain, round_ = first, True, 0
+    found = _linked(docs, staged(_ordered(_fingerprint_pairs(prints).unionAll(by_element))), last, width, share)
+    gain, round_ = True, 0
     while True:
-        placed = shared.join(staged(components(found)), "vertex", "left").select("key", "vertex", "n", F.coalesce("component", "vertex").alias("c"))
+        parts = staged(components(found))
+        placed = shared.join(F.broadcast(parts) if parts.count() <= BROADCAST_IDS else parts, "vertex", "left").select("key", "vertex", "n", F.coalesce("component", "vertex").alias("c"))
         # The largest component of each group meets the others; these meet each other.
         sizes = placed.groupBy("key", "c").count().groupBy("key").agg(F.count(F.lit(1)).alias("parts"), F.max_by("c", F.struct("count", "c")).alias("top"), F.sum("count").alias("members"), F.max("count").alias("most"))
         mixed = staged(placed.join(sizes.where("parts > 1"), "key"))
@@ -356,7 +361,7 @@ def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] =
         met = crowd.join(heads, "key").where(F.col("c") != F.col("head.c")).withColumn("m", F.col("head.n")).where(_near("n", "m", share))
         tried = staged(_ordered(met.select(F.col("vertex").alias("a"), F.col("head.vertex").alias("b"))))
         fresh = _linked(docs, tried, last, width, share)
-        gain = 100 * fresh.count() > tried.count()
+        gain = GAIN * fresh.count() > tried.count()
         found = found.unionAll(fresh)
     a, b = mixed.where("c <> top").alias("a"), mixed.alias("b")
     once = (F.col("b.c") == F.col("b.top")) | (F.col("a.vertex") < F.col("b.vertex"))
@@ -368,4 +373,4 @@ def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] =
     most = F.col("common") + F.greatest(*(F.ceil(F.col(c)["n"] * share[0] / share[1]) for c in "xy")) - 1
     may = most * share[1] >= (F.col("x")["n"] + F.col("y")["n"] - most) * share[0]
     rest = counted.where(may).select(F.col("x")["vertex"].alias("a"), F.col("y")["vertex"].alias("b"))
-    return components(found.unionAll(_linked(docs, rest, last, width, share)))
+    return components(found.unionAll(_linked(docs, staged(rest), last, width, share)))
