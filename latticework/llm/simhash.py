@@ -40,6 +40,9 @@ THRESHOLD = 2
 SEED = 42
 #: Fingerprints at one anchor beyond which its comparison is spread over the cluster.
 HOT = 20_000
+#: Classes of several rows up to which their first rows are broadcast (6 MB).
+BROADCAST_CLASSES = 250_000
+
 
 def fingerprint(text: bytes, width: int = SHINGLE) -> int:
     """The 64-bit fingerprint: each bit is the strict majority over the shingles' hashes."""
@@ -244,7 +247,9 @@ def keep_one(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] = SHARE
     rows = known.select(own_id.alias("doc_id"), text_hash.alias("vertex"))
     placed = staged(rows.join(similar_texts(known, width, share), "vertex", "left").select("doc_id", "vertex", F.coalesce("component", "vertex").alias("class")))
     first = placed.groupBy("class").agg(F.min(F.struct("doc_id", "vertex")).alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1").select("class", "first")
-    lost = placed.join(first, "class").where("doc_id <> first.doc_id or vertex <> first.vertex").select(F.col("doc_id").alias(lost_id), F.col("vertex").alias(lost_text)).distinct()
+    # Staged, so that a large class is no part of the aggregate's partitioning and its rows can be split.
+    first = staged(first)
+    lost = placed.join(F.broadcast(first) if first.count() <= BROADCAST_CLASSES else first, "class").where("doc_id <> first.doc_id or vertex <> first.vertex").select(F.col("doc_id").alias(lost_id), F.col("vertex").alias(lost_text)).distinct()
     left = docs.join(lost, (own_id == F.col(lost_id)) & (text_hash == F.col(lost_text)), "left_anti")
     # Only equal rows that occur several times are numbered.
     many = placed.groupBy(F.col("doc_id").alias(lost_id), F.col("vertex").alias(lost_text)).count().where("count > 1").select(lost_id, lost_text)
