@@ -144,8 +144,8 @@ def flipped(base, rng):
     return base ^ (1 << rng.randrange(64)) ^ ((1 << rng.randrange(64)) if rng.random() < 0.5 else 0)
 
 
-@pytest.mark.parametrize("hot", [20_000, 5])
-def test_simhash_links_equal_brute_force(spark, hot):
+@pytest.mark.parametrize(("hot", "lone"), [(20_000, components.LONE), (5, 0)])
+def test_simhash_links_equal_brute_force(spark, hot, lone):
     rng = random.Random(1)
     fps = {rng.getrandbits(64) for _ in range(200)}
     grow = [rng.getrandbits(64)]
@@ -154,7 +154,7 @@ def test_simhash_links_equal_brute_force(spark, hot):
     fps = sorted(fps | set(grow) | {flipped(x, rng) for x in list(fps)[:80]})
     signed = [x - (1 << 64) if x >> 63 else x for x in fps]
     distinct = spark.createDataFrame([(f, i) for i, f in enumerate(signed)], "fp long, vertex long")
-    got = {r["vertex"]: r["component"] for r in components.components(simhash.links(distinct, hot)).collect()}
+    got = {r["vertex"]: r["component"] for r in components.components(simhash.links(distinct, hot), lone).collect()}
     label = list(range(len(fps)))
     changed = True
     while changed:
