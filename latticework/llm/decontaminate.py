@@ -241,7 +241,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE) -> D
     for block in blocks(benchmark):
         index = Index(block, Q, rate)
         if index.ids:
-            found = rows.mapInArrow(_scan(docs.sparkSession.sparkContext.broadcast(index)), MATCHES)
+            found = rows.mapInArrow(lean(_scan(docs.sparkSession.sparkContext.broadcast(index))), MATCHES)
             out = found if out is None else out.unionAll(found)
     return out if out is not None else docs.sparkSession.createDataFrame([], MATCHES)
 
@@ -253,5 +253,5 @@ def drop_matches(docs: DataFrame, benchmark: DataFrame, rate: float = EDIT_RATE)
         index = Index(block, Q, rate)
         if index.ids:
             shared = docs.sparkSession.sparkContext.broadcast(index)
-            out = out.select("*", F.col("text").cast("binary").alias(raw)).mapInArrow(_clean(shared, raw), docs.schema)
+            out = out.select("*", F.col("text").cast("binary").alias(raw)).mapInArrow(lean(_clean(shared, raw)), docs.schema)
     return out

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import fresh, slices, staged, window_hashes, word_hashes
+from latticework.llm.common import fresh, lean, slices, staged, window_hashes, word_hashes
 
 #: Frequent function words of each reference language (fixed values).
 COMMON_WORDS = {
@@ -115,7 +115,7 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def features(docs: DataFrame) -> DataFrame:
     """Base counts and both histograms of every row."""
-    return docs.select(*_inputs(INPUTS)).mapInArrow(_features, _FEATURES)
+    return docs.select(*_inputs(INPUTS)).mapInArrow(lean(_features), _FEATURES)
 
 
 def _inputs(names: list[str]) -> list:
@@ -192,7 +192,7 @@ def keep_good(docs: DataFrame) -> DataFrame:
     row is measured and judged where it is read.
     """
     names = fresh(docs, *INPUTS)
-    return docs.select("*", *_inputs(names)).mapInArrow(_filter(*references(features(docs)), names), docs.schema)
+    return docs.select("*", *_inputs(names)).mapInArrow(lean(_filter(*references(features(docs)), names)), docs.schema)
 
 
 def digest(result: DataFrame) -> DataFrame:

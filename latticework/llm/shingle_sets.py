@@ -38,7 +38,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import mix, partitions, plan_bytes, power_of_two, slices, staged, window_hashes, word_hashes
+from latticework.llm.common import lean, mix, partitions, plan_bytes, power_of_two, slices, staged, window_hashes, word_hashes
 from latticework.llm.components import components
 from latticework.llm.substring_dedup import _PACKED, _emit, _pack, _unpack
 
@@ -137,11 +137,26 @@ def _keys(width: int, share: tuple[int, int], last: np.ndarray | None):
     return run
 
 
+def _blocks(texts: list[bytes], most: int = 1 << 18) -> Iterator[list[bytes]]:
+    """Consecutive texts with some ``most`` bytes, so that the arrays of all their shingles stay small."""
+    block, size = [], 0
+    for text in texts:
+        block.append(text)
+        size += len(text)
+        if size >= most:
+            yield block
+            block, size = [], 0
+    if block:
+        yield block
+
+
 def _chunk_rows(chunk: int, vertex: list[int], texts: list[bytes], width: int, share: tuple[int, int], last: np.ndarray, buckets: int) -> Iterator[tuple]:
     """One chunk's row of its texts (vertex, size, fingerprint, shared elements), and one entry of each element."""
-    h, sizes = shingle_sets(texts, width)
-    keys, lengths = prefixes(h, sizes, last, share)
-    prints = fingerprints_of(h, sizes)
+    parts = []
+    for block in _blocks(texts):
+        h, own = shingle_sets(block, width)
+        parts.append((*prefixes(h, own, last, share), own, fingerprints_of(h, own)))
+    keys, lengths, sizes, prints = (np.concatenate(column) for column in zip(*parts, strict=True))
     owner = np.repeat(np.arange(len(texts)), lengths).astype(np.int32)
     order = np.argsort(keys, kind="stable")
     keys, owner = keys[order], owner[order]
@@ -167,13 +182,14 @@ def _chunks(width: int, share: tuple[int, int], last: np.ndarray, buckets: int,
                 yield _emit(rows[i : i + 4096])
 
         for batch in batches:
-            for v, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                if v not in texts:
-                    texts[v] = t or b""
-                    size += len(texts[v]) + 64
-                if size >= chunk_bytes:
-                    yield from flush()
-                    texts, size, seq = {}, 0, seq + 1
+            for rows in slices(batch, "text", 1 << 20):
+                for v, t in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), strict=True):
+                    if v not in texts:
+                        texts[v] = t or b""
+                        size += len(texts[v]) + 64
+                    if size >= chunk_bytes:
+                        yield from flush()
+                        texts, size, seq = {}, 0, seq + 1
         if texts:
             yield from flush()
 
@@ -233,7 +249,7 @@ def shared_elements(docs: DataFrame, last: np.ndarray, width: int = WIDTH, share
     Copies in several chunks repeat their rows.
     """
     buckets = power_of_two(max(plan_bytes(docs) / (4 << 20), 4 * partitions(docs.sparkSession)), 128, 1 << 16)
-    packed = vertices(docs).mapInArrow(_chunks(width, share, last, buckets, chunk_bytes), _PACKED)
+    packed = vertices(docs).mapInArrow(lean(_chunks(width, share, last, buckets, chunk_bytes)), _PACKED)
     return packed.groupBy("bucket").applyInArrow(_meet, _PACKED).groupBy("chunk").applyInArrow(_resolve, "fp long, key long, vertex long, n long")
 
 
@@ -304,13 +320,13 @@ def _only(rows: DataFrame, pairs: DataFrame) -> DataFrame:
 
 def _linked(docs: DataFrame, pairs: DataFrame, last: np.ndarray, width: int, share: tuple[int, int]) -> DataFrame:
     """The staged pairs (a, b) of vertices whose sets are similar; only those that their prefixes allow read texts."""
-    sets = staged(_only(vertices(docs), pairs).mapInArrow(_keys(width, share, last), KEYS).dropDuplicates(["vertex"]))
+    sets = staged(_only(vertices(docs), pairs).mapInArrow(lean(_keys(width, share, last)), KEYS).dropDuplicates(["vertex"]))
     for side in ("a", "b"):
         pairs = pairs.join(sets.select(F.col("vertex").alias(side), F.col("n").alias(f"n_{side}"), F.col("keys").alias(f"keys_{side}")), side)
-    pairs = staged(pairs.select("a", "b", "n_a", "n_b", "keys_a", "keys_b").mapInArrow(_sift(last, share), "a long, b long"))
+    pairs = staged(pairs.select("a", "b", "n_a", "n_b", "keys_a", "keys_b").mapInArrow(lean(_sift(last, share)), "a long, b long"))
     texts = _only(vertices(docs), pairs).dropDuplicates(["vertex"])
     both = pairs.join(texts.select(F.col("vertex").alias("a"), F.col("text").alias("a_text")), "a").join(texts.select(F.col("vertex").alias("b"), F.col("text").alias("b_text")), "b")
-    return staged(both.select("a", "b", "a_text", "b_text").mapInArrow(_verify(width, share), "a long, b long"))
+    return staged(both.select("a", "b", "a_text", "b_text").mapInArrow(lean(_verify(width, share)), "a long, b long"))
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
@@ -333,7 +349,7 @@ def _fingerprint_pairs(prints: DataFrame) -> DataFrame:
 
 def similar_texts(docs: DataFrame, width: int = WIDTH, share: tuple[int, int] = SHARE, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """(vertex, component) of the texts with a similar other text; a vertex is ``xxhash64`` of the text ('' for null)."""
-    some = vertices(docs).where(F.pmod("vertex", F.lit(SAMPLE)) == 0).mapInArrow(_keys(width, share, None), KEYS).dropDuplicates(["vertex"])
+    some = vertices(docs).where(F.pmod("vertex", F.lit(SAMPLE)) == 0).mapInArrow(lean(_keys(width, share, None)), KEYS).dropDuplicates(["vertex"])
     counted = some.select(F.explode("keys").alias("key")).groupBy("key").count().where(F.col("count") > FREQUENT)
     last = np.sort(np.array([r[0] for r in counted.orderBy(F.desc("count"), "key").limit(MOST).collect()], np.int64))
     elements = staged(shared_elements(docs, last, width, share, chunk_bytes))

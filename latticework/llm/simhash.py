@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from latticework.llm.common import fresh, slices, staged
+from latticework.llm.common import fresh, lean, slices, staged
 from latticework.llm.components import components
 from latticework.llm.shingle_sets import LOWER, SHARE, WIDTH, similar_texts
 
@@ -73,7 +73,7 @@ def _fingerprints(width: int):
 
 def fingerprints(docs: DataFrame, width: int = SHINGLE) -> DataFrame:
     """(doc_id, fp): the fingerprint as a signed 64-bit number."""
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary")).mapInArrow(_fingerprints(width), "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary")).mapInArrow(lean(_fingerprints(width)), "doc_id long, fp long")
 
 
 def _nearest_codeword() -> np.ndarray:
@@ -210,7 +210,7 @@ def _points(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def links(distinct: DataFrame, hot: int = HOT) -> DataFrame:
     """(a, b): vertex pairs that span all links among distinct fingerprints (fp, vertex)."""
-    replicas = distinct.mapInArrow(_replicate, "anchor long, fp long, vertex long")
+    replicas = distinct.mapInArrow(lean(_replicate), "anchor long, fp long, vertex long")
     # At most ten replicas a fingerprint on average, so at most 10 * n / hot rows: one in thousands.
     crowded = staged(replicas.groupBy("anchor").count().where(F.col("count") > hot).select("anchor"))
     spread = None
@@ -220,7 +220,7 @@ def links(distinct: DataFrame, hot: int = HOT) -> DataFrame:
         least = points.groupBy("point").agg(F.min("vertex").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1")
         spread = points.join(least, "point").where("vertex <> b").select(F.col("vertex").alias("a"), "b")
         replicas = replicas.join(crowded, "anchor", "left_anti")
-    near = replicas.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_compare, "a long, b long")
+    near = replicas.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lean(_compare), "a long, b long")
     return near if spread is None else near.unionAll(spread)
 
 
