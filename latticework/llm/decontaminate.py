@@ -28,7 +28,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticework.llm.common import Rolling, fresh, mix, slices
+from latticework.llm.common import Rolling, fresh, lean, mix, slices
 
 Q = 8
 EDIT_RATE = 0.10
