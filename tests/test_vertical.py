@@ -43,3 +43,13 @@ def test_wide_baskets_merge_equal_lines(spark):
     own = lines.select(*(F.count_if(F.expr(p)).alias(str(i)) for i, (_, p) in enumerate(X.NEGATED))).first().asDict()
     counts = {str(r["i"]): r["n"] for r in merged.select(F.explode("items").alias("i"), "weight").where("i is not null").groupBy("i").agg(F.sum("weight").alias("n")).collect()}
     assert counts == own
+
+
+def test_nominal_items_tell_every_value(spark):
+    sf = "/root/testdata/sf0.001"
+    lines = X.wide_lineitem(spark, sf)
+    made = X.nominal_baskets(spark, sf)
+    assert made.columns == ["items", "weight"] and made.agg(F.sum("weight")).first()[0] == lines.count()
+    want = sorted(n for v in X.NOMINAL.values() for (n,) in lines.groupBy(F.expr(v)).count().select("count").collect())
+    found = B.bit_columns(made, "items", "weight").select(F.explode(F.arrays_zip("items", "counts")).alias("x")).groupBy("x.items").agg(F.sum("x.counts").alias("n"))
+    assert sorted(r["n"] for r in found.collect()) == want
